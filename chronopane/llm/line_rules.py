@@ -12,6 +12,9 @@ it adds and leaves all others alone.
 
 from __future__ import annotations
 
+from functools import reduce
+from operator import or_
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -21,45 +24,63 @@ from .common import WORD, let, text_of
 SYMBOLS = r"[#*$%&|<>]"
 ENDINGS = r"[.!?:;…。！？][\"'”’»)\]]*[\x20\x09-\x0D]*$"
 SEPARATORS = r"[|›»•→]"
-BOILERPLATE = r"(?i)(lorem ipsum|enable javascript|cookie policy|uses cookies|privacy policy|terms of (use|service)|all rights reserved|click here|sign up now|subscribe to|share this|read more)"
+BOILERPLATE = ("lorem ipsum", "enable javascript", "cookie policy", "uses cookies", "privacy policy", "terms of use", "terms of service", "all rights reserved", "click here", "sign up now", "subscribe to", "share this", "read more")
 
 
 def line_rules(line: Column) -> dict[str, Column]:
     """What a line fails, by rule."""
-    chars = F.regexp_count(line, F.lit(r"[^\x20\x09-\x0D]"))
+    # removing runs is much cheaper than counting matches one by one
+    left = lambda drop: F.length(F.regexp_replace(line, F.lit(drop), F.lit("")))
     return {
         "no_ending": ~line.rlike(ENDINGS),
         "navigation": F.regexp_count(line, F.lit(SEPARATORS)) >= 2,
-        "boilerplate": line.rlike(BOILERPLATE),
-        "symbols": F.regexp_count(line, F.lit(SYMBOLS)) * 10 > chars,
-        "shouting": F.regexp_count(line, F.lit(r"\p{Lu}")) * 2 > F.regexp_count(line, F.lit(r"\p{L}")),
+        "boilerplate": let(F.lower(line), lambda x: reduce(or_, [F.contains(x, F.lit(p)) for p in BOILERPLATE])),
+        "symbols": F.regexp_count(line, F.lit(SYMBOLS)) * 10 > left(r"[\x20\x09-\x0D]+"),
+        "shouting": left(r"\P{Lu}+") * 2 > left(r"\P{L}+"),
     }
 
 
 def failed(line: Column) -> Column:
-    rules = list(line_rules(line).values())
-    out = rules[0]
-    for r in rules[1:]:
-        out = out | r
-    return out
+    return reduce(or_, line_rules(line).values())
 
 
 def word_array(text: Column) -> Column:
     return F.array_remove(F.split(text, r"[\x20\x09-\x0D]+"), "")
 
 
+#: Windows are numbered in so many bits beside a part of their hash; longer texts sort whole windows.
+PLACE_BITS = 20
+
+
 def repeated_window_words(words: Column, size: int = 3) -> Column:
-    """Words that lie in windows of ``size`` words found twice or more in the array."""
+    """Words that lie in windows of ``size`` words found twice or more in the array.
 
-    def count(w: Column) -> Column:
-        windows = F.transform(F.sequence(F.lit(0), F.size(w) - size), lambda i: F.struct(F.struct(*[F.get(w, i + k).alias(f"w{k}") for k in range(size)]).alias("words"), i.alias("at")))
+    Hashes point out the windows that may repeat (few, in most texts), sorted as plain numbers that
+    also hold the window's place; only those are then compared word by word.
+    """
+
+    def exact(w: Column, places: Column) -> Column:
+        windows = F.transform(places, lambda i: F.struct(F.struct(*[F.get(w, i + k).alias(f"w{k}") for k in range(size)]).alias("words"), i.alias("place")))
 
         def among(s: Column) -> Column:
             same = lambda x, i: F.coalesce(F.get(s, i)["words"] == x["words"], F.lit(False))
             found = F.filter(s, lambda x, i: same(x, i - 1) | same(x, i + 1))
-            return F.size(F.array_distinct(F.flatten(F.transform(found, lambda x: F.array(*[x["at"] + k for k in range(size)])))))
+            return F.size(F.array_distinct(F.flatten(F.transform(found, lambda x: F.array(*[x["place"] + k for k in range(size)])))))
+
+        return let(F.sort_array(windows), among)
+
+    def count(w: Column) -> Column:
+        places = F.sequence(F.lit(0), F.size(w) - size)
+        packed = F.transform(places, lambda i: F.shiftleft(F.xxhash64(*[F.get(w, i + k) for k in range(size)]), PLACE_BITS).bitwiseOR(i.cast("long")))
+
+        def candidates(s: Column) -> Column:
+            part = lambda x: F.shiftright(x, PLACE_BITS)
+            same = lambda x, i: F.coalesce(part(F.get(s, i)) == part(x), F.lit(False))
+            again = F.filter(s, lambda x, i: same(x, i - 1) | same(x, i + 1))
+            return F.transform(again, lambda x: x.bitwiseAND((1 << PLACE_BITS) - 1).cast("int"))
 
-        return F.when(F.size(w) < size, F.lit(0)).otherwise(let(F.sort_array(windows), among))
+        few = let(let(F.sort_array(packed), candidates), lambda p: F.when(F.size(p) == 0, F.lit(0)).otherwise(exact(w, p)))
+        return F.when(F.size(w) < size, F.lit(0)).when(F.size(w) <= 1 << PLACE_BITS, few).otherwise(exact(w, places))
 
     return let(words, count)
 
@@ -68,7 +89,7 @@ def clean_lines(docs: DataFrame, text: str = "text", max_loss: float = 0.5) -> D
     """Adds ``clean_text``, the counts of the base rules, ``base_failed``, ``kept_chars`` and ``kept``."""
     t = text_of(text)
     lines = F.filter(F.split(t, "\n"), lambda x: x.rlike(WORD))
-    chars = lambda s: F.regexp_count(s, F.lit(r"[^\x20\x09-\x0D]")).cast("long")
+    chars = lambda s: F.length(F.regexp_replace(s, F.lit(r"[\x20\x09-\x0D]+"), F.lit(""))).cast("long")
     out = docs.withColumns({"__words": word_array(t), "__lines": lines})
     out = out.withColumns(
         {
