@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 DEFAULT_MODEL = "piece_bpe_32k.model"
 SPACE = "▁"
 #: Parts remembered by one Python worker before it starts anew.
-REMEMBERED = 500_000
+REMEMBERED = 250_000
 #: Bits of a place in an agenda entry.
 PLACE = 40
 PLACES = (1 << PLACE) - 1
@@ -323,7 +323,9 @@ def decode_column(ids: Column | str, model: str = DEFAULT_MODEL) -> Column:
     @F.arrow_udf("string")
     def decode(rows: pa.Array) -> pa.Array:
         vocab = vocabulary(model_path(model))
-        return pa.array((vocab.decode(r) if r is not None else None for r in rows.to_pylist()), pa.string())
+        # one row of ids at a time becomes Python numbers
+        flat, ends = rows.values.to_numpy(zero_copy_only=False), rows.offsets.to_pylist()
+        return pa.array((vocab.decode(flat[a:b].tolist()) if ok.as_py() else None for a, b, ok in zip(ends, ends[1:], rows.is_valid())), pa.string())
 
     return decode(ids)
 

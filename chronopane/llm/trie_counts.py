@@ -26,7 +26,7 @@ from .sentencepiece_codec import DEFAULT_MODEL, groups, model_path, vocabulary
 
 UNKNOWN_PENALTY = 10.0
 #: Pre-tokens remembered by a worker, in each of two generations.
-REMEMBERED = 500_000
+REMEMBERED = 250_000
 
 
 class UnigramTrie:
