@@ -20,7 +20,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_of
+from .common import let, text_of
 from .line_rules import word_array
 
 FEATURES = ("log_words", "word_length", "symbols", "separators", "capitals", "digits", "bangs", "endings", "distinct_words", "repeats", "distinct_lines", "line_words", "short_words", "beyond_ascii", "longest_word")
@@ -30,22 +30,23 @@ def statistics(docs: DataFrame, text: str = "text") -> DataFrame:
     """Adds the column ``__f``, a struct of the features of each whole text."""
     t = text_of(text)
     count = lambda pattern: F.regexp_count(t, F.lit(pattern)).cast("double")
+    left = lambda drop: F.length(F.regexp_replace(t, F.lit(drop), F.lit(""))).cast("double")  # noqa: E731  cheaper where most characters match
     d = docs.withColumns({"__words": word_array(t), "__lines": F.split(t, "\n")})
     n = F.size("__words").cast("double")
     d = d.withColumns(
         {
             "__n": n,
-            "__letters": count(r"\p{L}"),
-            "__chars": count(r"[^\x20\x09-\x0D]"),
+            "__letters": left(r"\P{L}+"),
+            "__chars": left(r"[\x20\x09-\x0D]+"),
             "__symbols": count(r"[#*$%&<>_=~^\\]"),
             "__bars": count(r"[|›»•→]"),
             "__capitals": count(r"\p{Lu}"),
             "__digits": count(r"[0-9]"),
             "__bangs": count("!"),
             "__ends": count(r"[.?!]"),
-            "__beyond": count(r"[^\x00-\x7F]"),
+            "__beyond": left(r"[\x00-\x7F]+"),
             "__distinct": F.size(F.array_distinct("__words")).cast("double"),
-            "__repeats": F.size(F.filter("__words", lambda w, i: F.when(i > 0, F.get(F.col("__words"), i - 1) == w).otherwise(False))).cast("double"),
+            "__repeats": let(F.col("__words"), lambda a: F.size(F.filter(a, lambda w, i: F.coalesce(F.get(a, i - 1) == w, F.lit(False))))).cast("double"),
             "__short": F.size(F.filter("__words", lambda w: F.length(w) <= 3)).cast("double"),
             "__longest": F.coalesce(F.array_max(F.transform("__words", F.length)), F.lit(0)).cast("double"),
             "__m": F.size("__lines").cast("double"),
