@@ -19,22 +19,26 @@ from ..operators.refine import ACCUMULATING, DISCARDING, RETRACTING, timing
 from ..operators.triggers import Context, Trigger
 from ..operators.windows import Sessions
 
-STATE = "win_start long, win_end long, n long, total long, birth long, death long"
+STATE = "win_start long, win_end long, n long, total long, last string, birth long, death long"
 
 
-def state_history(df: DataFrame, keys: list[str], gap: int | str, value: str, order: str = "event_id") -> DataFrame:
-    """One row per distinct state: keys, ``island``, bounds, ``n``, ``total``, ``birth`` and ``death`` (null: final)."""
+def state_history(df: DataFrame, keys: list[str], gap: int | str, value: str, order: str = "event_id", last: str | None = None) -> DataFrame:
+    """One row per distinct state: keys, ``island``, bounds, ``n``, ``total``, ``last``, ``birth`` and ``death`` (null: final).
+
+    ``last`` is the text of column ``last`` in the element that is latest in event time, then order.
+    """
     import pyarrow as pa
 
     size = micros(gap)
     s = Sessions(gap)
     e = s.islands(s.assign(df), keys).withColumn("__m", F.count(F.lit(1)).over(Window.partitionBy(*keys, "island")))
-    single = e.where("__m = 1").select(*keys, "island", "win_start", "win_end", F.lit(1).cast("long").alias("n"), F.col(value).alias("total"), F.col("arrival_time").alias("birth"), F.lit(None).cast("long").alias("death"))
-    many = e.where("__m > 1").select(*keys, "island", "event_time", "arrival_time", F.col(order).alias("__o"), F.col(value).alias("__v"))
+    text = F.col(last).cast("string") if last else F.lit(None).cast("string")
+    single = e.where("__m = 1").select(*keys, "island", "win_start", "win_end", F.lit(1).cast("long").alias("n"), F.coalesce(value, F.lit(0)).cast("long").alias("total"), text.alias("last"), F.col("arrival_time").alias("birth"), F.lit(None).cast("long").alias("death"))
+    many = e.where("__m > 1").select(*keys, "island", "event_time", "arrival_time", F.col(order).alias("__o"), F.col(value).cast("long").alias("__v"), text.alias("__l"))
     many = many.repartition(*keys, "island").sortWithinPartitions(*keys, "island", "arrival_time", "__o")
     k = len(keys) + 1
     schema = many.select(*keys, "island").schema
-    names = [*schema.names, "win_start", "win_end", "n", "total", "birth", "death"]
+    names = [*schema.names, "win_start", "win_end", "n", "total", "last", "birth", "death"]
 
     def scan(batches):
         unit, live, out = None, [], []
@@ -46,26 +50,28 @@ def state_history(df: DataFrame, keys: list[str], gap: int | str, value: str, or
         types = None
         for batch in batches:
             if types is None:
-                types = [batch.schema.field(i).type for i in range(k)] + [pa.int64()] * 6
+                types = [batch.schema.field(i).type for i in range(k)] + [pa.int64()] * 4 + [pa.string()] + [pa.int64()] * 2
             cols = [batch.column(i).to_pylist() for i in range(batch.num_columns)]
             for row in zip(*cols):
                 head, t, a, v = row[:k], row[k], row[k + 1], row[k + 3]
+                top = (t, row[k + 2], row[k + 4])
                 if head != unit:
-                    out += [(*unit, *state, None) for state in live]
+                    out += [(*unit, *state[:4], state[4][2], state[5], None) for state in live]
                     unit, live = head, []
                 start, end, n, total = t, t + size, 1, v or 0
                 rest = []
                 for state in live:
                     if state[0] < t + size and t < state[1]:
                         start, end, n, total = min(start, state[0]), max(end, state[1]), n + state[2], total + state[3]
-                        out.append((*unit, *state, a))
+                        top = max(top, state[4], key=lambda x: x[:2])
+                        out.append((*unit, *state[:4], state[4][2], state[5], a))
                     else:
                         rest.append(state)
-                live = [*rest, (start, end, n, total, a)]
+                live = [*rest, (start, end, n, total, top, a)]
             if out:
                 yield flush()
                 out.clear()
-        out += [(*unit, *state, None) for state in live]
+        out += [(*unit, *state[:4], state[4][2], state[5], None) for state in live]
         if out:
             yield flush()
 
@@ -74,28 +80,28 @@ def state_history(df: DataFrame, keys: list[str], gap: int | str, value: str, or
     return single.unionByName(many.mapInArrow(scan, schema))
 
 
-def session_panes(df: DataFrame, keys: list[str], gap: int | str, trigger: Trigger, mode: str, watermark: Watermark, value: str, order: str = "event_id") -> DataFrame:
-    """Panes of evolving sessions, with ``n`` and ``total`` as results."""
-    states = state_history(df, keys, gap, value, order)
+def session_panes(df: DataFrame, keys: list[str], gap: int | str, trigger: Trigger, mode: str, watermark: Watermark, value: str, order: str = "event_id", last: str | None = None) -> DataFrame:
+    """Panes of evolving sessions, with ``n`` and ``total`` (and ``last``) as results."""
+    states = state_history(df, keys, gap, value, order, last)
     passes = watermark.pass_times(df, states)
     s = states.join(passes, "win_end", "left")
     fire = trigger.next_fire(F.col("birth"), Context([*keys, "island"], ["birth"], F.col("pass_time")))
     s = s.withColumn("fire_time", fire).where("fire_time is not null and (death is null or fire_time < death)")
     unit = [*keys, "island"]
-    shown = timing(s).select(*unit, "win_start", "win_end", "fire_time", "timing", "n", "total")
+    shown = timing(s).select(*unit, "win_start", "win_end", "fire_time", "timing", "n", "total", "last")
     # the later emission that takes an earlier one's place: the first of its island that covers it
     o, new = shown.alias("o"), shown.select(*unit, *[F.col(c).alias(f"new_{c}") for c in ("win_start", "win_end", "fire_time", "timing")])
     many = shown.withColumn("__c", F.count(F.lit(1)).over(Window.partitionBy(*unit))).where("__c > 1").drop("__c")
     covers = (F.col("new_fire_time") > F.col("fire_time")) & (F.col("new_win_start") <= F.col("win_start")) & (F.col("new_win_end") >= F.col("win_end"))
-    replaced = many.join(new, unit).where(covers).groupBy(*unit, "win_start", "win_end", "fire_time", "n", "total").agg(F.min_by(F.struct("new_fire_time", "new_timing", "new_win_start", "new_win_end"), "new_fire_time").alias("by"))
+    replaced = many.join(new, unit).where(covers).groupBy(*unit, "win_start", "win_end", "fire_time", "n", "total", "last").agg(F.min_by(F.struct("new_fire_time", "new_timing", "new_win_start", "new_win_end"), "new_fire_time").alias("by"))
     plus = shown.withColumns({"sign": F.lit(1), "seq": F.lit(1)})
     if mode == DISCARDING:
         gone = replaced.groupBy(*unit, F.col("by.new_fire_time").alias("fire_time"), F.col("by.new_win_start").alias("win_start"), F.col("by.new_win_end").alias("win_end")).agg(F.sum("n").alias("gone_n"), F.sum("total").alias("gone_total"))
         plus = plus.join(gone, [*unit, "fire_time", "win_start", "win_end"], "left")
         plus = plus.withColumns({"n": F.col("n") - F.coalesce("gone_n", F.lit(0)), "total": F.col("total") - F.coalesce("gone_total", F.lit(0))}).drop("gone_n", "gone_total")
     elif mode == RETRACTING:
-        minus = replaced.select(*unit, "win_start", "win_end", F.col("by.new_fire_time").alias("fire_time"), F.col("by.new_timing").alias("timing"), "n", "total", F.lit(-1).alias("sign"), F.lit(0).alias("seq"))
+        minus = replaced.select(*unit, "win_start", "win_end", F.col("by.new_fire_time").alias("fire_time"), F.col("by.new_timing").alias("timing"), "n", "total", "last", F.lit(-1).alias("sign"), F.lit(0).alias("seq"))
         plus = plus.unionByName(minus)
     elif mode != ACCUMULATING:
         raise ValueError(mode)
-    return plus.withColumn("event_time", F.col("win_end")).drop("island")
+    return plus.withColumn("event_time", F.col("win_end")).drop(*(["island"] if last else ["island", "last"]))
