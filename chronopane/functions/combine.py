@@ -17,34 +17,39 @@ from pyspark.sql import functions as F
 
 @dataclass(frozen=True)
 class Combiner:
-    """``partial``: name of a part, aggregate over elements, merge over parts; ``finish`` maps parts to the result."""
+    """``partial``: name of a part, aggregate over elements, merge over parts (an aggregate, and what is
+    done to its outcome); ``finish`` maps parts to the result."""
 
     name: str
-    partial: tuple[tuple[str, Callable[[], Column], Callable[[Column], Column]], ...]
+    partial: tuple[tuple[str, Callable[[], Column], Callable[[Column], Column], Callable[[Column], Column]], ...]
     finish: Callable[[dict[str, Column]], Column]
     inverse: bool = False
 
     def parts(self) -> list[str]:
-        return [f"{self.name}__{p}" for p, _, _ in self.partial]
+        return [f"{self.name}__{p}" for p, *_ in self.partial]
 
     def aggregates(self) -> list[Column]:
         """Partial aggregates over elements."""
-        return [a().alias(f"{self.name}__{p}") for p, a, _ in self.partial]
+        return [a().alias(f"{self.name}__{p}") for p, a, *_ in self.partial]
 
     def merged(self, over=None) -> dict[str, Column]:
         """Merges of the parts, as aggregates or over a window specification."""
         out = {}
-        for p, _, m in self.partial:
+        for p, _, m, after in self.partial:
             c = m(F.col(f"{self.name}__{p}"))
-            out[p] = c.over(over) if over is not None else c
+            out[p] = after(c.over(over) if over is not None else c)
         return out
 
     def result(self, parts: dict[str, Column] | None = None) -> Column:
-        return self.finish(parts or {p: F.col(f"{self.name}__{p}") for p, _, _ in self.partial}).alias(self.name)
+        return self.finish(parts or {p: F.col(f"{self.name}__{p}") for p, *_ in self.partial}).alias(self.name)
 
 
-def _one(name: str, aggregate: Callable[[], Column], merge: Callable[[Column], Column], finish=lambda c: c, inverse=False) -> Combiner:
-    return Combiner(name, (("v", aggregate, merge),), lambda p: finish(p["v"]), inverse)
+def _same(c: Column) -> Column:
+    return c
+
+
+def _one(name: str, aggregate: Callable[[], Column], merge: Callable[[Column], Column], finish=_same, inverse=False, after=_same) -> Combiner:
+    return Combiner(name, (("v", aggregate, merge, after),), lambda p: finish(p["v"]), inverse)
 
 
 def sum_(column: str, name: str = "total") -> Combiner:
@@ -64,19 +69,19 @@ def max_(column: str, name: str = "most") -> Combiner:
 
 
 def mean_(column: str, name: str = "mean") -> Combiner:
-    return Combiner(name, (("s", lambda: F.sum(column), F.sum), ("n", lambda: F.count(column), F.sum)), lambda p: p["s"] / p["n"], True)
+    return Combiner(name, (("s", lambda: F.sum(column), F.sum, _same), ("n", lambda: F.count(column), F.sum, _same)), lambda p: p["s"] / p["n"], True)
 
 
 def variance_(column: str, name: str = "variance") -> Combiner:
     """Sample variance from sums of whole numbers, exact until the last division."""
     x = lambda: F.col(column).cast("decimal(38,0)")
-    parts = (("s", lambda: F.sum(column), F.sum), ("q", lambda: F.sum((x() * x()).cast("decimal(38,0)")), F.sum), ("n", lambda: F.count(column), F.sum))
+    parts = (("s", lambda: F.sum(column), F.sum, _same), ("q", lambda: F.sum((x() * x()).cast("decimal(38,0)")), F.sum, _same), ("n", lambda: F.count(column), F.sum, _same))
     return Combiner(name, parts, lambda p: F.when(p["n"] > 1, (p["q"].cast("double") - p["s"].cast("double") * p["s"].cast("double") / p["n"]) / (p["n"] - 1)), True)
 
 
 def distinct_(column: str, name: str = "distinct") -> Combiner:
     """Exact; a window keeps its set of values."""
-    return _one(name, lambda: F.collect_set(column), lambda c: F.array_distinct(F.flatten(F.collect_list(c))), lambda c: F.size(c).cast("long"))
+    return _one(name, lambda: F.collect_set(column), F.collect_list, lambda c: F.size(c).cast("long"), after=lambda c: F.array_distinct(F.flatten(c)))
 
 
 def approx_distinct_(column: str, name: str = "distinct") -> Combiner:
@@ -87,13 +92,13 @@ def approx_distinct_(column: str, name: str = "distinct") -> Combiner:
 def top_(column: str, k: int, name: str = "top") -> Combiner:
     """The k largest values; a pane keeps k of them."""
     cut = lambda c: F.slice(F.sort_array(c, asc=False), 1, k)
-    return _one(name, lambda: cut(F.collect_list(column)), lambda c: F.flatten(F.collect_list(c)), cut)
+    return _one(name, lambda: cut(F.collect_list(column)), F.collect_list, after=lambda c: cut(F.flatten(c)))
 
 
 def quantile_(column: str, q: float, name: str = "quantile") -> Combiner:
     """The exact discrete quantile; a window keeps counts by value."""
     pick = lambda c: F.element_at(F.sort_array(c), F.greatest(F.ceil(F.size(c) * q), F.lit(1)).cast("int"))
-    return _one(name, lambda: F.collect_list(column), lambda c: F.flatten(F.collect_list(c)), pick)
+    return _one(name, lambda: F.collect_list(column), F.collect_list, pick, after=F.flatten)
 
 
 def first_(column: str, order: str = "event_time", name: str = "first") -> Combiner:
@@ -106,4 +111,4 @@ def last_(column: str, order: str = "event_time", name: str = "last") -> Combine
 
 def collect_(column: str, order: str = "event_time", name: str = "values") -> Combiner:
     """All values in event-time order; the only combiner whose state is its input."""
-    return _one(name, lambda: F.collect_list(F.struct(order, column)), lambda c: F.flatten(F.collect_list(c)), lambda c: F.transform(F.sort_array(c), lambda x: x[column]))
+    return _one(name, lambda: F.collect_list(F.struct(order, column)), F.collect_list, after=F.flatten, finish=lambda c: F.transform(F.sort_array(c), lambda x: x[column]))
