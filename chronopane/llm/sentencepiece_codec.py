@@ -242,9 +242,9 @@ class Remembered:
             self.old, self.young = self.young, {}
         young, old = self.young, self.old
         new = set().union(*parts).difference(young)
-        for p in [p for p in new if p in old]:
-            young[p] = old[p]
-            new.discard(p)
+        again = new.intersection(old)
+        young.update(zip(again, map(old.__getitem__, again)))
+        new -= again
         whole = {vocab.escaped(p): p for p in new}
         long = {}
         for e, ids in vocab.merge_all(list(whole)).items():
