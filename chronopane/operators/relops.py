@@ -52,3 +52,23 @@ def window_join(left: DataFrame, right: DataFrame, on: list[str], how: str = "in
 def stream_join(left: DataFrame, right: DataFrame, condition: Column, left_time: str, right_time: str, delay: str, how: str = "inner") -> DataFrame:
     """Two streams (timestamps), each with its watermark; the condition must bound time, so that state can go."""
     return left.withWatermark(left_time, delay).join(right.withWatermark(right_time, delay), condition, how)
+
+
+def bucketed_rank(df: DataFrame, keys: list[str], time: str, order: list[str], bucket: int | str, out: str = "rank") -> DataFrame:
+    """Rank of each row within its key, in two levels, so that a hot key is sorted by many tasks.
+
+    Rows are counted per key and bucket of time; running sums of these few counts are the offsets
+    to which ranks inside buckets are added.
+    """
+    size = micros(bucket)
+    d = df.withColumn("__b", floor_to(F.col(time), size))
+    counts = d.groupBy(*keys, "__b").agg(F.count(F.lit(1)).alias("__n"))
+    before = Window.partitionBy(*keys).orderBy("__b").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = counts.withColumn("__o", F.coalesce(F.sum("__n").over(before), F.lit(0))).drop("__n")
+    inside = d.withColumn("__r", F.row_number().over(Window.partitionBy(*keys, "__b").orderBy(time, *order)))
+    cond = F.lit(True)
+    for k in [*keys, "__b"]:
+        offsets = offsets.withColumnRenamed(k, f"__k_{k}")
+        cond = cond & F.col(k).eqNullSafe(F.col(f"__k_{k}"))
+    joined = inside.join(offsets, cond)
+    return joined.withColumn(out, F.col("__r") + F.col("__o")).drop("__b", "__r", "__o", *[f"__k_{k}" for k in [*keys, "__b"]])

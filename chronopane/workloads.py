@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from . import baselines, measures
 from .functions import combine as c
 from .functions.micros import instant, micros
-from .operators import clock, element, refine, triggers, windows
+from .operators import clock, element, refine, relops, triggers, windows
 from .plans.api import early_stop, windowed_panes
 from .plans.islands import session_panes
 from .registry import query
@@ -168,6 +168,15 @@ def x09_count10_disc(spark, sf_dir):
     return windowed_panes(io.events(spark, sf_dir), ["user_id"], windows.GlobalWindow(), triggers.Repeat(triggers.AfterCount(10)), refine.DISCARDING, CENTS).select("user_id", "pane_index", "fire_time", "n", "total")
 
 
+@query(f"""WITH {ARR}, r AS (SELECT *, (row_number() OVER (ORDER BY arv, event_id) - 1) // 100 AS pane FROM arr)
+SELECT CAST(pane AS BIGINT) AS pane, max(arv) AS fire_time, count(*) AS n, CAST(sum(cents) AS BIGINT) AS total FROM r GROUP BY pane HAVING count(*) = 100""")
+def x09_count100_one_key(spark, sf_dir):
+    """Panes of 100 elements of all users together: one hot key, ranked in two levels."""
+    ranked = relops.bucketed_rank(io.events(spark, sf_dir).withColumn("all", F.lit(1)), ["all"], "arrival_time", ["event_id"], "6 hours")
+    panes = ranked.groupBy(F.floor((F.col("rank") - 1) / 100).cast("long").alias("pane"))
+    return panes.agg(F.max("arrival_time").alias("fire_time"), F.count("*").alias("n"), F.sum("cents").alias("total")).where("n = 100")
+
+
 @query(f"WITH {ARR}, {fixed_sql(2 * HOUR)} SELECT event_type, ws AS win_start, (SELECT max(arv) FROM arr) AS fire_time, CAST(dense_rank() OVER (ORDER BY ws) AS BIGINT) AS closes, count(*) AS n, CAST(sum(cents) AS BIGINT) AS total FROM w GROUP BY event_type, ws")
 def x10_fixed_batch(spark, sf_dir):
     return baselines.batch_windows(io.events(spark, sf_dir), ["event_type"], windows.Fixed("2 hours"), CENTS).select("event_type", "win_start", "fire_time", "closes", "n", "total")
