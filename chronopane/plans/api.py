@@ -13,7 +13,7 @@ from ..functions.combine import Combiner
 from ..functions.micros import micros
 from ..operators import refine
 from ..operators.clock import BatchEnd, MicroBatchRounds, Watermark
-from ..operators.triggers import AtWatermark, Automaton, Repeat, Trigger, with_automaton, with_fire
+from ..operators.triggers import AfterCount, AtWatermark, Automaton, Every, Repeat, Trigger, with_automaton, with_fire
 from ..operators.windows import GlobalWindow, Strategy
 from .islands import session_panes
 
@@ -88,3 +88,13 @@ def windowed_panes(
 def early_stop(df: DataFrame, q: float) -> int:
     """The arrival at which a share ``q`` of all (bounded) input has been seen: one number."""
     return df.agg(F.expr(f"percentile_disc({q}) WITHIN GROUP (ORDER BY arrival_time)").cast("long")).first()[0]
+
+
+def tuple_window(n: int) -> tuple[Strategy, Trigger, str]:
+    """Windows of ``n`` elements in order of arrival: strategy, trigger and mode for ``windowed_panes``."""
+    return GlobalWindow(), Repeat(AfterCount(n)), refine.DISCARDING
+
+
+def proc_time_window(period: int | str) -> tuple[Strategy, Trigger, str]:
+    """Windows of processing time: what arrived between two boundaries."""
+    return GlobalWindow(), Repeat(Every(period)), refine.DISCARDING

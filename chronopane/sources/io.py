@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from datetime import datetime, timedelta
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -49,9 +51,15 @@ def arrival_delay(id_column: str = "event_id") -> Column:
     return F.when(b < 80, h * 104_729 % 120).when(b < 95, 120 + h * 1_299_709 % 3480).when(b < 99, 3600 + h * 15_485_863 % 39_600).otherwise(86_400 + h * 32_452_843 % 172_800)
 
 
-def events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The event stream as elements: ``event_id, user_id, event_type, cents, event_time, arrival_time``."""
-    e = load(spark, sf_dir, "events", ["event_id", "user_id", "event_type", "value", "ts"])
+def between(column: str, start: int, end: int) -> Column:
+    """A range of instants [start, end) in microseconds as a plain comparison of a timestamp without time zone, which reaches the scan."""
+    at = lambda t: F.lit(datetime(1970, 1, 1) + timedelta(microseconds=t)).cast("timestamp_ntz")
+    return (F.col(column) >= at(start)) & (F.col(column) < at(end))
+
+
+def events(spark: SparkSession, sf_dir: str, start: int | None = None, end: int | None = None) -> DataFrame:
+    """The event stream as elements: ``event_id, user_id, event_type, cents, event_time, arrival_time``; a range of event time prunes the scan."""
+    e = load(spark, sf_dir, "events", ["event_id", "user_id", "event_type", "value", "ts"], between("ts", start, end) if start is not None else None)
     e = e.select("event_id", "user_id", "event_type", F.round(F.col("value") * 100).cast("long").alias("cents"), instant("ts").alias("event_time"))
     return e.withColumn("arrival_time", F.col("event_time") + arrival_delay() * SECOND)
 

@@ -11,7 +11,7 @@ from .functions.micros import instant, micros
 from .operators import clock, element, refine, relops, triggers, windows
 from .plans.api import early_stop, windowed_panes
 from .plans.islands import session_panes
-from .registry import query
+from .registry import QUERIES, SQL, query
 from .sources import io, sinks
 
 HOUR, DAY = micros("1 hour"), micros("1 day")
@@ -420,7 +420,7 @@ def x28_backfill(spark, sf_dir):
     e, day = io.events(spark, sf_dir), windows.Fixed("1 day")
     daily = lambda d: day.assign(d).groupBy("event_type", "win_start").agg(F.sum("cents").alias("total"))
     inside = (F.col("win_start") >= BACK_FROM) & (F.col("win_start") < BACK_TO)
-    anew = daily(windows.prune_to_windows(e, BACK_FROM, BACK_TO, "1 day")).where(inside)
+    anew = daily(io.events(spark, sf_dir, BACK_FROM - DAY, BACK_TO + DAY)).where(inside)
     return daily(baselines.lossy(e, 50, 70)).where(~inside).unionByName(anew)
 
 
@@ -456,6 +456,22 @@ def x30_offline(spark, sf_dir):
     return measures.retractions(session_rows(spark, sf_dir))
 
 
+@query("SELECT event_type, epoch_us(date_trunc('week', ts)) AS win_start, epoch_us(date_trunc('week', ts) + INTERVAL 7 DAY) AS win_end, count(*) AS n FROM events GROUP BY ALL")
+def w02_calendar_weeks(spark, sf_dir):
+    return windows.Calendar("week").assign(io.events(spark, sf_dir)).groupBy("event_type", "win_start", "win_end").agg(F.count("*").alias("n"))
+
+
+@query("SELECT event_type, epoch_us(date_trunc('month', ts)) AS win_start, count(*) AS n FROM events GROUP BY ALL")
+def w02_calendar_months(spark, sf_dir):
+    return windows.Calendar("month").assign(io.events(spark, sf_dir)).groupBy("event_type", "win_start").agg(F.count("*").alias("n"))
+
+
+@query(f"WITH {ARR} SELECT event_type, ws AS win_start, count(*) AS n FROM (SELECT *, et - et % {3 * HOUR} AS ws FROM arr) WHERE et < ws + {HOUR} GROUP BY ALL")
+def w03_sliding_gaps(spark, sf_dir):
+    """A period above the size: elements between windows are in none."""
+    return windows.Sliding("1 hour", "3 hours").aggregate(io.events(spark, sf_dir), ["event_type"], [c.count_()]).drop("win_end")
+
+
 # ---- more triggers --------------------------------------------------------------------------
 
 
@@ -738,3 +754,9 @@ def c09_vector_mean(spark, sf_dir):
     e = io.load(spark, sf_dir, "embeddings", ["label", "embedding"])
     flat = e.select("label", F.posexplode("embedding").alias("i", "x"))
     return flat.groupBy("label", (F.col("i") + 1).cast("long").alias("i")).agg(F.round(F.avg(F.col("x").cast("double")), 6).alias("mean"))
+
+
+# ---- the same styles under their baseline's name -----------------------------------------------
+
+for _alias, _name in {"b02_batch_on_stream": "x05_batch_total", "b03_batch_windows": "x10_fixed_batch", "b04_micro_batch": "x11_microbatch", "b05_streaming_wm": "x12_fixed_watermark", "b06_streaming_partials": "x13_partials", "b13_lossy": "x18_weak_vs_truth"}.items():
+    QUERIES[_alias], SQL[_alias] = QUERIES[_name], SQL[_name]

@@ -9,7 +9,7 @@ from chronopane import baselines, measures, workloads
 from chronopane.functions import combine as c
 from chronopane.functions.micros import ceil_to, floor_to, micros
 from chronopane.operators import clock, element, refine, relops, triggers, windows
-from chronopane.plans.api import validate_deterministic, windowed_panes
+from chronopane.plans.api import proc_time_window, tuple_window, validate_deterministic, windowed_panes
 from chronopane.plans.islands import session_panes
 from chronopane.sources import io, sinks
 from chronopane.streaming import microbatch, stateful
@@ -188,6 +188,19 @@ def test_plans_stay_in_the_jvm(spark, sf):
         assert measures.plan_shape(q(spark, sf))["python"] == 0
 
 
+def test_window_ranges_reach_the_scan(spark, sf):
+    plan = io.events(spark, sf, 1_704_844_800_000_000, 1_705_708_800_000_000)._jdf.queryExecution().executedPlan().toString()
+    assert "GreaterThanOrEqual(ts" in plan and "LessThan(ts" in plan and "props" not in plan
+
+
+def test_windows_by_trigger(spark):
+    """Tuple and processing-time windows are global windows with a trigger."""
+    _, df = elements(spark, 2)
+    for (s, t, m), truth in ((tuple_window(4), baselines.tuple_only(df, ["key"], 4, CENTS).where("n = 4")), (proc_time_window(MIN), baselines.proc_time_only(df.withColumn("arrival_time", F.col("arrival_time") - 1), ["key"], MIN, CENTS))):
+        got = windowed_panes(df, ["key"], s, t, m, CENTS)
+        assert sorted((r["key"], r["n"], r["total"]) for r in got.collect()) == sorted((r["key"], r["n"], r["total"]) for r in truth.collect())
+
+
 def test_asof_and_interval(spark):
     a = spark.createDataFrame([("k", 5), ("k", 1), ("j", 5)], "key string, t long")
     b = spark.createDataFrame([("k", 4, "x"), ("k", 5, "y"), ("k", 9, None)], "key string, u long, v string")
