@@ -11,6 +11,8 @@ parallel. What they need from the corpus is gathered once, in a partial aggregat
 part for all, and one copy more for documents whose hash lies below the source's cutoff. The
 cutoff is found on sums of size by hash bucket, so no source is sorted or gathered anywhere.
 
+The plan has one row per source and is checkpointed; it is broadcast only after its rows are counted.
+
 Defined results: null texts have size 0; null sources form one source that comes last; a total
 of 0 gives targets of 0. The words taken from a source miss its target by half the words of one
 hash bucket at most (for a small source: of one document). Rows with equal keys share a hash and
@@ -22,9 +24,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD
+from .common import WORD, cut
 
 BUCKETS = 4096
+#: Sources up to this many (a few MB) are sent to all tasks; more are joined by shuffling.
+MOST_BROADCAST = 50_000
 #: Weights of the sources in code point order, and the most copies of anything.
 WEIGHTS = (5.0, 2.0, 1.0)
 MOST = 3.0
@@ -73,15 +77,17 @@ def mixing_plan(sized: DataFrame) -> DataFrame:
     upto = Window.partitionBy("__null", "__source").orderBy("__bucket").rowsBetween(Window.unboundedPreceding, 0)
     sums = per.withColumn("__upto", F.sum("__sum").over(upto)).join(plan.select("__null", "__source", "__need"), ["__null", "__source"])
     # a bucket is in if that brings the sum nearer to what is needed
-    cut = sums.where(F.col("__upto") - F.col("__sum") / 2 <= F.col("__need")).groupBy("__null", "__source").agg(F.max("__bucket").alias("__cut"))
-    return plan.join(cut, ["__null", "__source"], "left").select("__null", "__source", "source_size", "target", F.col("__whole").cast("long").alias("__whole"), F.coalesce("__cut", F.lit(-1)).alias("__cut"))
+    last = sums.where(F.col("__upto") - F.col("__sum") / 2 <= F.col("__need")).groupBy("__null", "__source").agg(F.max("__bucket").alias("__cut"))
+    return plan.join(last, ["__null", "__source"], "left").select("__null", "__source", "source_size", "target", F.col("__whole").cast("long").alias("__whole"), F.coalesce("__cut", F.lit(-1)).alias("__cut"))
 
 
 def with_mix(docs: DataFrame, key: str, text: str, source: str) -> DataFrame:
     """Adds the struct ``__mix``."""
     sized = docs.withColumns({"__null": F.col(source).isNull(), "__source": F.coalesce(F.col(source).cast("string"), F.lit("")), "__bucket": bucket_of(key), "__size": word_count(text)})
     plan = mixing_plan(sized.select("__null", "__source", "__bucket", F.col("__size").alias("size")))
-    plan = plan.withColumn("__plan", F.struct("source_size", "target", "__whole", "__cut")).select("__null", "__source", "__plan")
+    plan = cut(plan.withColumn("__plan", F.struct("source_size", "target", "__whole", "__cut")).select("__null", "__source", "__plan"))
+    if plan.count() <= MOST_BROADCAST:  # the texts then stay where they are
+        plan = F.broadcast(plan)
     copies = F.least(F.col("__plan.__whole") + (F.col("__bucket") <= F.col("__plan.__cut")).cast("long"), F.lit(int(MOST)).cast("long"))
     mixed = F.struct(F.col("__size").alias("size"), F.col("__plan.source_size"), F.col("__plan.target"), copies.alias("copies"), (copies * F.col("__size")).alias("taken"))
     return sized.join(plan, ["__null", "__source"]).withColumn("__mix", mixed).drop("__null", "__source", "__bucket", "__size", "__plan")

@@ -82,9 +82,13 @@ def top_ranked(codes: np.ndarray, counts: np.ndarray, ranks: int = RANKS) -> np.
 def learn(docs: DataFrame, key: str = "doc_id", text: str = "text", lang: str = "lang", most_rows: int = 1500, ranks: int = RANKS) -> dict[str, np.ndarray]:
     """Profiles by language from rows with a language that aren't held out (CRC-32 of the key as text, modulo 4, is 2)."""
     usable = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull() & ~held_out(key, 4, 2)).select(F.col(key).alias("__k"), F.col(lang).alias("lang"), F.col(text).alias("text"))
-    # bounded: most_rows keys per language; the rank is taken on keys alone, and each task passes on its first most_rows only
+    # bounded: most_rows keys per language. The rank is taken on keys alone, and of a frequent language
+    # only on keys whose hash falls in a share that holds about twice as many
+    counts = usable.groupBy("lang").agg(F.count(F.lit(1)).alias("__n"))
+    share = F.pmod(F.xxhash64(F.lit(1), "__k"), F.lit(1 << 30)) < F.lit(2.0 * most_rows * (1 << 30)) / F.col("__n")
+    keys = usable.select("__k", "lang").join(counts, "lang").where((F.col("__n") <= 4 * most_rows) | share).drop("__n")
     first = Window.partitionBy("lang").orderBy(F.xxhash64("__k"), "__k")
-    chosen = usable.select("__k", "lang").withColumn("__r", F.row_number().over(first)).where(F.col("__r") <= most_rows).drop("__r").distinct()
+    chosen = keys.withColumn("__r", F.row_number().over(first)).where(F.col("__r") <= most_rows).drop("__r").distinct()
 
     def count(batches):
         for batch in batches:
