@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from .common import cut
 
 #: Bounds and parameters.
-SAMPLE, ROUNDS, SUBSTRINGS, CANDIDATES, SHARD, BLOCK = 4096, 30, 4, 1000, 16_384, 4096
+SAMPLE, ROUNDS, SUBSTRINGS, CANDIDATES, SHARD, BLOCK = 4096, 30, 4, 2000, 16_384, 4096
 CODE_BITS = 64
 
 
