@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import os
 import tempfile
 import uuid
 
@@ -44,6 +43,7 @@ def shared_dir(spark: SparkSession) -> str:
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
         base = "file://" + tempfile.mkdtemp(prefix="shared-")
+    if not spark.sparkContext.getCheckpointDir():
         spark.sparkContext.setCheckpointDir(base)
     return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
 
@@ -51,8 +51,5 @@ def shared_dir(spark: SparkSession) -> str:
 def cut(df: DataFrame) -> DataFrame:
     """Cut lineage with a reliable checkpoint in the shared folder."""
     if not df.sparkSession.sparkContext.getCheckpointDir():
-        os.path.dirname(shared_dir(df.sparkSession))
-        base = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        if base:
-            df.sparkSession.sparkContext.setCheckpointDir(base)
+        shared_dir(df.sparkSession)
     return df.checkpoint(eager=True)
