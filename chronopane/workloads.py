@@ -738,7 +738,7 @@ def r06_additive_sink(spark, sf_dir):
     return sinks.additive(p, ["event_type"], ["n", "total"])
 
 
-@query(f"""WITH {ARR}, {fixed_sql(DAY)} SELECT event_type, ws AS win_start, min(cents) AS least, max(cents) AS most, round(avg(cents), 6) AS mean, round(var_samp(cents), 2) AS variance, count(DISTINCT user_id) AS users, CAST(quantile_disc(cents, 0.5) AS BIGINT) AS median, arg_min(event_id, (et, event_id)) AS first_id, arg_max(event_id, (et, event_id)) AS last_id,
+@query(f"""WITH {ARR}, {fixed_sql(DAY)} SELECT event_type, ws AS win_start, min(cents) AS least, max(cents) AS most, round(avg(cents), 6) AS mean, CAST(floor((CAST(sum(cents * cents) AS DOUBLE) - CAST(sum(cents) AS DOUBLE) * CAST(sum(cents) AS DOUBLE) / count(*)) / (count(*) - 1)) AS BIGINT) AS variance, count(DISTINCT user_id) AS users, CAST(quantile_disc(cents, 0.5) AS BIGINT) AS median, arg_min(event_id, (et, event_id)) AS first_id, arg_max(event_id, (et, event_id)) AS last_id,
  list_sort(list(cents), 'DESC')[1:3]::VARCHAR AS top3 FROM w GROUP BY ALL""")
 def c09_combiners(spark, sf_dir):
     """All combiners, merged from the panes of a day."""
@@ -746,7 +746,7 @@ def c09_combiners(spark, sf_dir):
     p = windowed_panes(io.events(spark, sf_dir), ["event_type"], windows.Fixed("1 day"), triggers.Repeat(triggers.Every("12 hours")), refine.ACCUMULATING, aggs)
     out = sinks.latest(p, ["event_type"])
     top = F.concat(F.lit("["), F.array_join(F.col("top3").cast("array<string>"), ", "), F.lit("]"))
-    return out.select("event_type", "win_start", "least", "most", F.round("mean", 6).alias("mean"), F.round("variance", 2).alias("variance"), "users", "median", "first_id", "last_id", top.alias("top3"))
+    return out.select("event_type", "win_start", "least", "most", F.round("mean", 6).alias("mean"), F.floor("variance").cast("long").alias("variance"), "users", "median", "first_id", "last_id", top.alias("top3"))
 
 
 @query("SELECT label, i, round(avg(x), 6) AS mean FROM (SELECT label, unnest(range(1, 65)) AS i, unnest(embedding)::DOUBLE AS x FROM embeddings) GROUP BY ALL")
