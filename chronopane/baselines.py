@@ -87,6 +87,11 @@ def lossy(df: DataFrame, drop_mod: int, dup_mod: int, key: str = "event_id") ->
     return kept.unionByName(kept.where(F.col(key) % dup_mod == 0))
 
 
+def repeated(df: DataFrame, dup_mod: int, key: str = "event_id") -> DataFrame:
+    """All elements, some of them twice."""
+    return df.unionByName(df.where(F.col(key) % dup_mod == 0))
+
+
 def fixed_for_sessions(df: DataFrame, keys: list[str], size, gap) -> DataFrame:
     """Aligned windows in place of sessions: how many fixed windows each session is cut into."""
     s = Sessions(gap)

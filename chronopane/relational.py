@@ -24,6 +24,11 @@ def op_scan(spark, sf_dir):
     return load(spark, sf_dir, "events", where="event_type = 'purchase' and event_id >= 500").select("event_id", "user_id")
 
 
+@query("SELECT event_id, user_id FROM events WHERE event_type = 'purchase'")
+def op_scan_whole(spark, sf_dir):
+    return load(spark, sf_dir, "events", where="event_type = 'purchase'").select("event_id", "user_id")
+
+
 @query("SELECT event_id, user_id % 10 AS shard, upper(event_type) AS kind, CAST(round(value * 100) AS BIGINT) AS cents FROM events")
 def op_project(spark, sf_dir):
     return load(spark, sf_dir, "events", ["event_id", "user_id", "event_type", "value"]).select("event_id", (F.col("user_id") % 10).alias("shard"), F.upper("event_type").alias("kind"), cents("value").alias("cents"))
@@ -36,6 +41,13 @@ def op_filter(spark, sf_dir):
     return o.where(F.col("o_orderstatus").isin("F", "O") & F.col("o_orderpriority").like("1%") & F.col("o_totalprice").between(1000, 200000) & k.eqNullSafe(k) & ~(F.col("o_orderkey") % 7 == 3)).select("o_orderkey")
 
 
+@query("SELECT o_orderkey FROM orders WHERE o_orderstatus IN ('F', 'O') AND o_orderpriority LIKE '1%' AND o_totalprice BETWEEN 1000 AND 200000 AND o_custkey IS NOT DISTINCT FROM o_custkey")
+def op_filter_whole(spark, sf_dir):
+    """Conditions on attributes only, over all orders."""
+    k = F.col("o_custkey")
+    return load(spark, sf_dir, "orders").where(F.col("o_orderstatus").isin("F", "O") & F.col("o_orderpriority").like("1%") & F.col("o_totalprice").between(1000, 200000) & k.eqNullSafe(k)).select("o_orderkey")
+
+
 @query("SELECT event_id FROM events WHERE ts >= TIMESTAMP '2024-01-09' AND ts < TIMESTAMP '2024-01-12'")
 def op_prune(spark, sf_dir):
     """A window range as a plain predicate on the column itself, which reaches the scan."""
@@ -93,6 +105,32 @@ def op_join_full(spark, sf_dir):
     return outer_join(spark, sf_dir, "full")
 
 
+def whole_sql(kind):
+    return f"SELECT d.doc_id AS left_id, l.doc_id AS right_id, quality FROM documents d {kind} JOIN labels l ON d.doc_id = l.doc_id"
+
+
+def whole_join(spark, sf_dir, how):
+    """All documents and all labels."""
+    d = load(spark, sf_dir, "documents", ["doc_id"]).withColumnRenamed("doc_id", "left_id")
+    lab = load(spark, sf_dir, "labels", ["doc_id", "quality"]).withColumnRenamed("doc_id", "right_id")
+    return d.join(lab, F.col("left_id") == F.col("right_id"), how)
+
+
+@query(whole_sql("LEFT"))
+def op_join_left_whole(spark, sf_dir):
+    return whole_join(spark, sf_dir, "left")
+
+
+@query(whole_sql("RIGHT"))
+def op_join_right_whole(spark, sf_dir):
+    return whole_join(spark, sf_dir, "right")
+
+
+@query(whole_sql("FULL"))
+def op_join_full_whole(spark, sf_dir):
+    return whole_join(spark, sf_dir, "full")
+
+
 @query("SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders WHERE o_totalprice > 300000)")
 def op_semi(spark, sf_dir):
     o = load(spark, sf_dir, "orders", ["o_custkey"], "o_totalprice > 300000")
@@ -300,6 +338,14 @@ def op_dedup(spark, sf_dir):
     return sinks.dropped_duplicates(lossy(io.events(spark, sf_dir), 50, 3), "event_id", "arrival_time").select("event_id", "cents")
 
 
+@query(f"WITH {ARR} SELECT event_id, cents FROM arr")
+def op_dedup_whole(spark, sf_dir):
+    """All elements, of which some were delivered twice, each once."""
+    from .baselines import repeated
+
+    return sinks.dropped_duplicates(repeated(io.events(spark, sf_dir), 3), "event_id", "arrival_time").select("event_id", "cents")
+
+
 @query("SELECT p_partkey, length(p_name) AS n, lower(p_name) AS low, substring(p_name, 2, 3) AS mid, string_split(p_name, ' ')[1] AS first, regexp_extract(p_type, '([A-Z]+)', 1) AS word, concat_ws('-', p_brand, trim(p_type)) AS both, replace(p_name, 'a', 'A') AS repl FROM part")
 def op_string(spark, sf_dir):
     p = load(spark, sf_dir, "part", ["p_partkey", "p_name", "p_type", "p_brand"])

@@ -107,3 +107,15 @@ def s_dedup(spark, sf_dir):
     stream = microbatch.stamped(io.file_stream(spark, f"{folder}/rounds", microbatch.ELEMENTS))
     once = stream.withWatermark("ts", "4 days").dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "cents")
     return microbatch.run(once, folder, "append").select("event_id", "cents")
+
+
+@query(f"WITH {ARR} SELECT event_id, cents FROM arr")
+def s_dedup_whole(spark, sf_dir):
+    """All elements, of which some were delivered twice, kept once within a watermark that holds back for the latest arrival."""
+    from .baselines import repeated
+
+    folder = shared_folder(spark)
+    io.replay(repeated(io.events(spark, sf_dir), 3), "8 days", folder)
+    stream = microbatch.stamped(io.file_stream(spark, f"{folder}/rounds", microbatch.ELEMENTS))
+    once = stream.withWatermark("ts", "4 days").dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "cents")
+    return microbatch.run(once, folder, "append").select("event_id", "cents")
