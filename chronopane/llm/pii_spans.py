@@ -97,11 +97,11 @@ class Tape:
         self.text, self.start, self.end, self.changed = text, list(range(len(text))), list(range(1, len(text) + 1)), [False] * len(text)
 
     def rewrite(self, pattern: re.Pattern, replace) -> None:
-        """``replace(match)`` gives the new text, or None to leave the match alone."""
+        """``replace(match)`` gives the new text; None, or the same text, leaves the match alone."""
         text, start, end, changed, last, hit = [], [], [], [], 0, False
         for m in pattern.finditer(self.text):
             new = replace(m)
-            if new is None or m.end() == m.start():
+            if new is None or new == m[0] or m.end() == m.start():
                 continue
             hit = True
             a, b = m.span()
@@ -141,18 +141,29 @@ BEYOND = re.compile(r"[^\x00-\x7f]")
 #: Anything that may be a disguise; most texts have nothing of it and go no further.
 FOLDS = re.compile("[" + "".join(map(re.escape, LOOK_ALIKES)) + INVISIBLE + r"！-～\U0001d400-\U0001d7ff]|(?![0-9])\d")
 DIGIT_WORD = "|".join(SPELLED)
-WORDED = re.compile(rf"(?i)[\(\[{{<]\s?(?:at|@|dot|\.)\s?[\)\]}}>]|\bdot\b|\b(?:{DIGIT_WORD})[\s-]+(?:{DIGIT_WORD}|[0-9])\b|[0-9][\s-]+(?:{DIGIT_WORD})\b|\s@\s|[A-Za-z0-9]\s@|@\s[A-Za-z0-9]")
+#: Every text in which one of the rules below may fire has one of these; more texts than those may.
+WORDED = re.compile(
+    rf"(?i)[\(\[{{<]\s?(?:at|@|dot|\.)\s?[\)\]}}>]|(?<=[A-Za-z0-9])[ _]dot[ _]|[ _]at[ _][A-Za-z0-9-]+(?:[ _]dot[ _]|\.)[A-Za-z0-9-]|\bplus\s+[0-9]"
+    rf"|(?:{DIGIT_WORD})(?:[\s-]{{0,2}}|\.)(?:{DIGIT_WORD}|[0-9])|[0-9](?:[\s-]{{0,2}}|\.)(?:{DIGIT_WORD})|\s@\s|[A-Za-z0-9]\s@|@\s[A-Za-z0-9-]"
+)
 BRACKETED_AT = re.compile(r"(?i)(?<=[A-Za-z0-9])\s?[\(\[{<]\s?(?:at|@)\s?[\)\]}>]\s?(?=[A-Za-z0-9])")
 BRACKETED_DOT = re.compile(r"(?i)(?<=[A-Za-z0-9])\s?[\(\[{<]\s?(?:dot|\.)\s?[\)\]}>]\s?(?=[A-Za-z0-9])")
 WORD_DOT = re.compile(r"(?i)(?<=[A-Za-z0-9])[ _]dot[ _](?=[A-Za-z0-9])")
 SPACED_AT = re.compile(r"(?<=[A-Za-z0-9])\s?@\s?(?=[A-Za-z0-9-]{1,63}(?:\.[A-Za-z0-9-]{1,63}){0,8}\.[A-Za-z]{2,})")
 #: Written-out signs count only inside a whole address or between four numbers.
-ADDRESS_SAID = re.compile(r"(?i)(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}(?:[ _]dot[ _][A-Za-z0-9_%+-]{1,64}){0,4}(?:[ _]at[ _]|@)[A-Za-z0-9-]{1,63}(?:(?:[ _]dot[ _]|\.)[A-Za-z0-9-]{1,63}){0,5}(?:[ _]dot[ _]|\.)(?:" + "|".join(LAST_LABELS) + r")(?![A-Za-z0-9-])")
+SAID = re.compile(r"(?i)[ _](?:dot|at)[ _]")
+ADDRESS_SAID = re.compile(r"(?i)(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}(?:[ _]dot[ _][A-Za-z0-9_%+-]{1,64}){0,4}([ _]at[ _]|@)[A-Za-z0-9-]{1,63}(?:(?:[ _]dot[ _]|\.)[A-Za-z0-9-]{1,63}){0,5}(?:[ _]dot[ _]|\.)(?:" + "|".join(LAST_LABELS) + r")(?![A-Za-z0-9-])")
 NUMBERS_SAID = re.compile(r"(?i)(?<![0-9.])[0-9]{1,3}(?:(?:[ _]dot[ _]|\.)[0-9]{1,3}){3}(?![0-9.])")
 DIGIT_RUN = re.compile(rf"(?i)(?:\bplus\s+)?(?<![A-Za-z])(?:{DIGIT_WORD}|[0-9])(?:[\s-]{{0,2}}(?:{DIGIT_WORD}|[0-9])(?![A-Za-z]|(?<=[a-z])[0-9])){{6,40}}(?![A-Za-z])")
 ONE_DIGIT_WORD = re.compile(rf"(?i){DIGIT_WORD}|plus\s+")
 
 
+def address_said(m: re.Match) -> str:
+    """An address with its signs; the last written-out at is the sign, earlier ones belong to the local part."""
+    a, b = m.span(1)
+    return WORD_DOT.sub(".", m.string[m.start() : a]) + "@" + WORD_DOT.sub(".", m.string[b : m.end()])
+
+
 def digits_said(m: re.Match) -> str | None:
     """A run of digits and words for digits, as digits with the separators that numbers have."""
     if not ONE_DIGIT_WORD.search(m[0]):
@@ -172,9 +183,9 @@ def disguised_spans(text: str) -> list[tuple[str, int, int]]:
     tape.rewrite(BRACKETED_AT, lambda m: "@")
     tape.rewrite(BRACKETED_DOT, lambda m: ".")
     tape.rewrite(DIGIT_RUN, digits_said)
-    if WORD_DOT.search(tape.text):
-        # a written-out dot is a sign only inside an address or between numbers
-        tape.rewrite(ADDRESS_SAID, lambda m: WORD_DOT.sub(".", re.sub(r"(?i)[ _]at[ _]", "@", m[0], count=1)))
+    if SAID.search(tape.text):
+        # a written-out sign is one only inside an address or between numbers
+        tape.rewrite(ADDRESS_SAID, address_said)
         tape.rewrite(NUMBERS_SAID, lambda m: WORD_DOT.sub(".", m[0]))
     if "@" in tape.text:
         tape.rewrite(SPACED_AT, lambda m: "@" if len(m[0]) > 1 else None)
