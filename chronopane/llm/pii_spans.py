@@ -38,6 +38,9 @@ SPELLED = {"zero": "0", "oh": "0", "one": "1", "two": "2", "three": "3", "four":
 #: Last labels of names with a written-out dot.
 LAST_LABELS = ("com", "org", "net", "edu", "gov", "info", "biz", "io", "co", "dev", "app", "ai", "me", "eu", "uk", "de", "fr", "es", "it", "nl", "ch", "at", "us", "ca", "au", "jp", "in", "br")
 
+#: With both signs written out any last label counts but words that no name ends with and that follow "dot" in prose.
+NOT_LABELS = ("and", "or", "but", "the", "then", "than", "that", "this", "there", "where", "when", "while", "which", "who", "he", "she", "we", "you", "they", "was", "were", "are", "has", "had", "have", "will", "with", "from", "for", "on", "of", "und", "der", "die", "das", "ist", "wir", "mit", "von", "les", "des", "que", "qui", "est", "dans", "pour", "los", "las", "por", "para", "con")
+
 DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 IP = re.compile(r"(?<![0-9])[0-9]++(?:\.[0-9]++){3}")
@@ -144,7 +147,7 @@ DIGIT_WORD = "|".join(SPELLED)
 #: Every text in which one of the rules below may fire has one of these; more texts than those may.
 WORDED = re.compile(
     rf"(?i)[\(\[{{<]\s?(?:at|@|dot|\.)\s?[\)\]}}>]|(?<=[A-Za-z0-9])[ _]dot[ _]|[ _]at[ _][A-Za-z0-9-]+(?:[ _]dot[ _]|\.)[A-Za-z0-9-]|\bplus\s+[0-9]"
-    rf"|(?:{DIGIT_WORD})(?:[\s-]{{0,2}}|\.)(?:{DIGIT_WORD}|[0-9])|[0-9](?:[\s-]{{0,2}}|\.)(?:{DIGIT_WORD})|\s@\s|[A-Za-z0-9]\s@|@\s[A-Za-z0-9-]"
+    rf"|(?:{DIGIT_WORD})(?:[\s_-]{{0,2}}|\.)(?:{DIGIT_WORD}|[0-9])|[0-9](?:[\s_-]{{0,2}}|\.)(?:{DIGIT_WORD})|\s@\s|[A-Za-z0-9]\s@|@\s[A-Za-z0-9-]"
 )
 BRACKETED_AT = re.compile(r"(?i)(?<=[A-Za-z0-9])\s?[\(\[{<]\s?(?:at|@)\s?[\)\]}>]\s?(?=[A-Za-z0-9])")
 BRACKETED_DOT = re.compile(r"(?i)(?<=[A-Za-z0-9])\s?[\(\[{<]\s?(?:dot|\.)\s?[\)\]}>]\s?(?=[A-Za-z0-9])")
@@ -152,8 +155,15 @@ WORD_DOT = re.compile(r"(?i)(?<=[A-Za-z0-9])[ _]dot[ _](?=[A-Za-z0-9])")
 SPACED_AT = re.compile(r"(?<=[A-Za-z0-9])\s?@\s?(?=[A-Za-z0-9-]{1,63}(?:\.[A-Za-z0-9-]{1,63}){0,8}\.[A-Za-z]{2,})")
 #: Written-out signs count only inside a whole address or between four numbers.
 SAID = re.compile(r"(?i)[ _](?:dot|at)[ _]")
-ADDRESS_SAID = re.compile(r"(?i)(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}(?:[ _]dot[ _][A-Za-z0-9_%+-]{1,64}){0,4}([ _]at[ _]|@)[A-Za-z0-9-]{1,63}(?:(?:[ _]dot[ _]|\.)[A-Za-z0-9-]{1,63}){0,5}(?:[ _]dot[ _]|\.)(?:" + "|".join(LAST_LABELS) + r")(?![A-Za-z0-9-])")
+ADDRESS_SAID = re.compile(
+    r"(?i)(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}(?:[ _]dot[ _][A-Za-z0-9_%+-]{1,64}){0,4}([ _]at[ _]|@)"
+    r"(?:(?<=[ _])[A-Za-z0-9-]{1,63}(?:(?:[ _]dot[ _]|\.)[A-Za-z0-9-]{1,63}){0,5}[ _]dot[ _](?!(?:" + "|".join(NOT_LABELS) + r")(?![A-Za-z0-9-]))[A-Za-z]{2,24}"
+    r"|[A-Za-z0-9-]{1,63}(?:(?:[ _]dot[ _]|\.)[A-Za-z0-9-]{1,63}){0,5}(?:[ _]dot[ _]|\.)(?:" + "|".join(LAST_LABELS) + r"))(?![A-Za-z0-9-])"
+)
 NUMBERS_SAID = re.compile(r"(?i)(?<![0-9.])[0-9]{1,3}(?:(?:[ _]dot[ _]|\.)[0-9]{1,3}){3}(?![0-9.])")
+#: Four dotted groups of digits and words for digits; groups of other than one to three are turned down after the match.
+OCTET = rf"(?:(?:{DIGIT_WORD})(?![A-Za-z])|[0-9])(?:[\s_-]{{0,2}}(?:(?:{DIGIT_WORD})(?![A-Za-z])|[0-9])){{0,40}}+"
+OCTETS_SAID = re.compile(rf"(?i)(?<![A-Za-z0-9.])({OCTET})(?:[ _]dot[ _]|\.)({OCTET})(?:[ _]dot[ _]|\.)({OCTET})(?:[ _]dot[ _]|\.)({OCTET})(?![A-Za-z]|\.[0-9])")
 DIGIT_RUN = re.compile(rf"(?i)(?:\bplus\s+)?(?<![A-Za-z])(?:{DIGIT_WORD}|[0-9])(?:[\s-]{{0,2}}(?:{DIGIT_WORD}|[0-9])(?![A-Za-z]|(?<=[a-z])[0-9])){{6,40}}(?![A-Za-z])")
 ONE_DIGIT_WORD = re.compile(rf"(?i){DIGIT_WORD}|plus\s+")
 
@@ -169,7 +179,15 @@ def digits_said(m: re.Match) -> str | None:
     if not ONE_DIGIT_WORD.search(m[0]):
         return None
     spelled = re.sub(rf"(?i)({DIGIT_WORD})[\s-]+(?=(?:{DIGIT_WORD}))", r"\1", m[0])
-    return ONE_DIGIT_WORD.sub(lambda w: "+" if w[0][0] in "pP" else SPELLED[w[0].lower()], spelled)
+    return ONE_DIGIT_WORD.sub(lambda w: "+" if w[0][0] in "pP" else SPELLED[w[0].lower().replace("ſ", "s")], spelled)
+
+
+def octets_said(m: re.Match) -> str | None:
+    """An address of four groups, if words for digits stand in it."""
+    if not ONE_DIGIT_WORD.search(m[0]):
+        return None
+    groups = [ONE_DIGIT_WORD.sub(lambda w: SPELLED[w[0].lower().replace("ſ", "s")], re.sub(r"[\s_-]", "", g)) for g in m.groups()]
+    return ".".join(groups) if all(len(g) <= 3 for g in groups) else None
 
 
 def disguised_spans(text: str) -> list[tuple[str, int, int]]:
@@ -182,6 +200,7 @@ def disguised_spans(text: str) -> list[tuple[str, int, int]]:
         tape.rewrite(BEYOND, lambda m: fold(m[0]))
     tape.rewrite(BRACKETED_AT, lambda m: "@")
     tape.rewrite(BRACKETED_DOT, lambda m: ".")
+    tape.rewrite(OCTETS_SAID, octets_said)
     tape.rewrite(DIGIT_RUN, digits_said)
     if SAID.search(tape.text):
         # a written-out sign is one only inside an address or between numbers

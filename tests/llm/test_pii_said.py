@@ -28,6 +28,33 @@ def test_signs_said(text, kind, part):
     assert part not in pii.redacted(text)
 
 
+@pytest.mark.parametrize(
+    "text, kind, part",
+    [
+        ("host one nine two dot one six eight dot zero dot one is up", "ip", "one nine two dot one six eight dot zero dot one"),
+        ("host one_nine_two_dot_1_6_8_dot_oh_dot_seven.", "ip", "one_nine_two_dot_1_6_8_dot_oh_dot_seven"),
+        ("host 10 dot zero [dot] 0.five", "ip", "10 dot zero [dot] 0.five"),
+        ("mail anna dot k at poczta dot pl", "email", "anna dot k at poczta dot pl"),
+        ("mail john at example dot xyz, please", "email", "john at example dot xyz"),
+        ("mail olle_at_post_dot_example_dot_se now", "email", "olle_at_post_dot_example_dot_se"),
+        ("mail john at example dot com dot then we go", "email", "john at example dot com"),
+    ],
+)
+def test_short_groups_and_last_labels(text, kind, part):
+    assert (kind, part) in found(text)
+    assert part not in pii.redacted(text)
+
+
+@pytest.mark.parametrize("text", ["one one nine two dot one dot two dot three", "one nine two dot nine nine nine dot zero dot one", "we met at home dot and then", "one dot two dot three"])
+def test_groups_that_are_no_address(text):
+    assert pii.spans(text) == []
+
+
+def test_said_in_linear_time():
+    for t in ("one " * 100_000, "one dot " * 50_000, "a at b dot " * 40_000, "a_at_" * 60_000, "1 dot " * 60_000):
+        pii.spans(t)
+
+
 def test_unrelated_words_change_nothing():
     assert found("mail john at example.com now") == found("mail john at example.com now, polka dot dress")
 
@@ -49,3 +76,7 @@ def test_pre_check_lets_all_through():
 @pytest.mark.parametrize("text", ["he was at home dot and then", "look at the site. Then go", "one at a time.", "at 5.30 we left", "two at a time, one dot"])
 def test_clean_text_stays(text):
     assert pii.spans(text) == []
+
+
+def test_long_s_in_a_digit_word():
+    assert ("phone", "plus ſeven one two three four five ſix one two") in found("call plus ſeven one two three four five ſix one two now")
