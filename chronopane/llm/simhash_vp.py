@@ -15,7 +15,8 @@ near copies makes about n rows and never n * n. Components of these links are fo
 alternating large and small stars, with a checkpoint after each round.
 
 Defined results: null and empty texts, and texts without words, have fingerprint zero and link
-like any other. Rows with equal ids share a component. Rows with a null id get the least id
+like any other. Rows with equal ids aren't linked by that, so two components may have the same
+least id; ``keep_first`` keeps a row of each. Rows with a null id get the least id
 of their component, or null if it has none. Extra columns pass through untouched.
 """
 
@@ -233,8 +234,8 @@ def components(edges: DataFrame, rounds: int = 50) -> DataFrame:
     return e.groupBy("a").agg(F.min("b").alias("root")).withColumnRenamed("a", "node")
 
 
-def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", segments: int = SEGMENTS, shard: int = SHARD) -> DataFrame:
-    """``key``, ``fp`` (long) and ``component_id`` for every row of ``docs``."""
+def rooted(docs: DataFrame, key: str = "doc_id", text: str = "text", segments: int = SEGMENTS, shard: int = SHARD) -> DataFrame:
+    """``key``, ``fp``, ``root`` (the least fingerprint of the component) and ``component_id`` for every row of ``docs``."""
     marked = cut(docs.select(F.col(key).cast("long").alias("__key"), fingerprint_column(F.col(text)).alias("fp")))
     # one row per fingerprint; its node is the fingerprint itself, so null ids need no care
     classes = marked.groupBy("fp").agg(F.min("__key").alias("least")).withColumn("node", F.col("fp"))
@@ -242,8 +243,13 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", se
     roots = components(links(classes, classes.count(), segments=segments, shard=shard))
     joined = classes.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     ids = joined.groupBy("root").agg(F.min("least").alias("component_id"))
-    of_fp = joined.select("fp", "root", "least").join(ids, "root").select("fp", "component_id")
-    return marked.join(of_fp, "fp").select(F.col("__key").alias(key), "fp", "component_id")
+    of_fp = joined.select("fp", "root", "least").join(ids, "root").select("fp", "root", "component_id")
+    return marked.join(of_fp, "fp").select(F.col("__key").alias(key), "fp", "root", "component_id")
+
+
+def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", segments: int = SEGMENTS, shard: int = SHARD) -> DataFrame:
+    """``key``, ``fp`` (long) and ``component_id`` for every row of ``docs``."""
+    return rooted(docs, key, text, segments, shard).select(key, "fp", "component_id")
 
 
 def fingerprint_hex(fp: Column) -> Column:
@@ -255,11 +261,12 @@ def keep_first(docs: DataFrame, key: str = "doc_id", text: str = "text") -> Data
 
     Rows with a null id can't be told apart and all stay.
     """
-    found = near_duplicates(docs, key, text)
-    # rows of one id may differ in text; per id and fingerprint one row stays, if the id is the component's least
-    stay = found.where(F.col(key) == F.col("component_id")).select(F.col(key).alias("__k"), F.col("fp").alias("__fp")).groupBy("__k").agg(F.min("__fp").alias("__fp"), F.count("*").alias("__n"))
+    found = rooted(docs, key, text)
+    # rows of one id may differ in text: of each component whose least id it is, the row of the least fingerprint stays
+    of_root = found.where(F.col(key).isNotNull()).groupBy(F.col(key).alias("__k"), "root").agg(F.min("fp").alias("__fp"), F.first("component_id").alias("__c"), F.count("*").alias("__n"))
+    stay = of_root.groupBy("__k").agg(F.collect_list(F.when(F.col("__k") == F.col("__c"), F.col("__fp"))).alias("__fps"), F.sum("__n").alias("__n")).where(F.size("__fps") > 0)
     kept = docs.join(stay, docs[key] == F.col("__k"))
     once = kept.where("__n = 1").select(*[docs[c] for c in docs.columns])
-    again = kept.where("__n > 1").withColumn("__same", fingerprint_column(F.col(text))).where("__same = __fp").dropDuplicates(["__k"]).select(*[F.col(f"`{c}`") for c in docs.columns])
+    again = kept.where("__n > 1").withColumn("__same", fingerprint_column(F.col(text))).where("array_contains(__fps, __same)").dropDuplicates(["__k", "__same"]).select(*[F.col(f"`{c}`") for c in docs.columns])
     nulls = docs.where(F.col(key).isNull())
     return once.unionByName(again).unionByName(nulls)
