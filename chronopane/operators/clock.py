@@ -85,13 +85,35 @@ class Perfect(Watermark):
         return out.select((-F.col("win_end")).alias("win_end"), (-F.col("pass_time")).alias("pass_time"))
 
 
+def prefix_pass(elements: DataFrame, ends: DataFrame, q: float, bucket: int = HOUR) -> DataFrame:
+    """The discrete ``q``-quantile of the arrivals of all elements before an end.
+
+    A histogram over buckets of event time and arrival (its size follows the span of time, not the
+    elements) tells the bucket of arrival; only that bucket's elements are looked at one by one.
+    """
+    e = elements.select("event_time", "arrival_time", floor_to(F.col("event_time"), bucket).alias("b"), floor_to(F.col("arrival_time"), bucket).alias("ab")).where("event_time is not null and arrival_time is not null")
+    marks = _ends(ends).withColumn("eb", floor_to(F.col("win_end"), bucket))
+    whole = marks.join(e.groupBy("b", "ab").agg(F.count("*").alias("n")), F.col("b") < F.col("eb")).select("win_end", "ab", "n")
+    own = marks.join(e, F.col("b") == F.col("eb")).where("event_time < win_end").groupBy("win_end", "ab").agg(F.count("*").alias("n"))
+    cells = whole.unionByName(own).groupBy("win_end", "ab").agg(F.sum("n").alias("n"))
+    of_end = Window.partitionBy("win_end")
+    cells = cells.withColumn("upto", F.sum("n").over(of_end.orderBy("ab"))).withColumn("need", F.greatest(F.ceil(F.lit(q) * F.sum("n").over(of_end) - 1e-9), F.lit(1)))
+    at = cells.where("upto >= need and upto - n < need").select("win_end", "ab", (F.col("need") - F.col("upto") + F.col("n")).alias("rank"))
+    inside = at.join(e.select("event_time", "arrival_time", "ab"), "ab").where("event_time < win_end")
+    found = inside.withColumn("r", F.row_number().over(of_end.orderBy("arrival_time"))).where("r = rank").select("win_end", F.col("arrival_time").alias("pass_time"))
+    return _ends(ends).join(found, "win_end", "left")
+
+
 @dataclass(frozen=True)
 class Percentile(Watermark):
-    """Enough of a window's elements are in: the discrete ``q``-quantile of their arrivals (aligned windows)."""
+    """Enough elements are in: the discrete ``q``-quantile of the arrivals of a window's elements (aligned windows) or, with scope ``prefix``, of all before its end."""
 
     q: float
+    scope: str = "window"
 
     def pass_times(self, elements, ends):
+        if self.scope == "prefix":
+            return prefix_pass(elements, ends, self.q)
         return elements.where("win_end is not null").groupBy("win_end").agg(F.expr(f"percentile_disc({self.q}) WITHIN GROUP (ORDER BY arrival_time)").cast("long").alias("pass_time"))
 
 

@@ -46,7 +46,7 @@ def with_pass(df: DataFrame, elements: DataFrame, strategy: Strategy, watermark:
         if not isinstance(watermark, BatchEnd):
             return df.withColumn("pass_time", none)
         return df.crossJoin(F.broadcast(elements.agg(F.max("arrival_time").alias("pass_time"))))  # one row
-    return df.join(watermark.pass_times(df if getattr(watermark, "q", None) else elements, df), "win_end", "left")
+    return df.join(watermark.pass_times(df if getattr(watermark, "scope", None) == "window" else elements, df), "win_end", "left")
 
 
 def windowed_panes(

@@ -560,6 +560,12 @@ def p06_percentile_pass(spark, sf_dir):
     return clock.Percentile(0.5).pass_times(e, e)
 
 
+@query(f"WITH {ARR}, {fixed_sql(6 * HOUR)} SELECT we AS win_end, CAST(quantile_disc(arr.arv, 0.9) AS BIGINT) AS pass_time FROM (SELECT DISTINCT we FROM w) JOIN arr ON arr.et < we GROUP BY we")
+def p06_percentile_prefix(spark, sf_dir):
+    e = io.events(spark, sf_dir)
+    return clock.Percentile(0.9, "prefix").pass_times(e, windows.Fixed("6 hours").assign(e))
+
+
 @query(f"""WITH {ARR}, {fixed_sql(DAY)}, {pass_sql(HOUR, "a.event_type = 'view'")}, p2 AS (SELECT we, (SELECT min(a.arv) FROM arr a WHERE a.event_type <> 'view' AND a.et - {HOUR} >= e.we) AS q FROM (SELECT DISTINCT we FROM w) e)
 SELECT we AS win_end, CASE WHEN pt IS NOT NULL AND q IS NOT NULL THEN greatest(pt, q) END AS pass_time FROM p JOIN p2 USING (we)""")
 def p11_two_sources(spark, sf_dir):
