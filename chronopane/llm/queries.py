@@ -10,7 +10,7 @@ from .common import documents
 
 
 def op1_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return sentencepiece_codec.digests(sentencepiece_codec.encode_decode(documents(spark, sf_dir).select("doc_id", "text")))
+    return sentencepiece_codec.digests(sentencepiece_codec.encode_decode(documents(spark, sf_dir).select("doc_id", "text"), check=True))
 
 
 def op2_line_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

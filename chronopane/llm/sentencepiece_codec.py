@@ -308,7 +308,8 @@ def encode_column(text: Column | str, model: str = DEFAULT_MODEL, check: bool =
         rows: list[bytes] = []
         for group in groups(texts):
             ids = known.encode(group)
-            if check and [np.frombuffer(x, "i4").tolist() for x in ids] != vocab.library.encode(group):
+            # one text's ids at a time are Python numbers
+            if check and not all(np.array_equal(np.frombuffer(x, "i4"), vocab.library.encode(t)) for x, t in zip(ids, group)):
                 raise ValueError("ids differ from the library's")
             rows += ids
         ends = np.cumsum([0, *(len(x) // 4 for x in rows)])

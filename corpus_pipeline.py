@@ -34,7 +34,7 @@ def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Digests of each document's tokens and of what they decode to."""
-    return sentencepiece_codec.digests(sentencepiece_codec.encode_decode(docs))
+    return sentencepiece_codec.digests(sentencepiece_codec.encode_decode(docs, check=True))
 
 
 STAGES = [("quality classifier", quality), ("near-duplicates", near_duplicates), ("personal data", personal_data), ("mixing", mixing), ("tokens", tokens)]
