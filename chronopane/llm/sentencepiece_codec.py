@@ -4,11 +4,21 @@ The text is escaped and cut at points that no piece of the vocabulary can span.
 part a score-ordered agenda holds the adjacent symbol pairs that form a piece; the best pair
 is merged, its neighbours enter the agenda, and stale entries are skipped when popped. Parts
 repeat often, so each Python worker keeps their ids in dictionaries of bounded size; this
-changes no result. New parts of one length go through their agendas together, one row each. With ``check=True`` each Arrow batch is compared with the sentencepiece
-library and the first difference raises.
+changes no result. New parts of one length go through their agendas together, one row each.
+
+Encoding and decoding are one pass over Arrow batches. The pass works on groups of about
+``AT_ONCE`` characters and yields a batch for each, so that what a worker holds beside its input
+batch is bounded in characters, whatever the number of rows. ``check`` compares with the
+sentencepiece library while encoding, and the first difference raises:
+
+- ``True``: in each group the ids of every part that had to go through its agenda (the others were
+  compared when they did), and all ids and the decoded text of the group's first text;
+- ``"texts"``: all ids and decoded texts as well, which costs as much as encoding twice more.
 
 Defined results: null and empty texts have no ids and decode to the empty text. Very long
-texts without a cut point cost O(n log n). Equal scores are merged from left to right.
+texts without a cut point cost O(n log n). Equal scores are merged from left to right. Extra
+columns pass through; columns named like the added ones are replaced. A table without rows gives
+one without rows.
 """
 
 from __future__ import annotations
@@ -23,19 +33,22 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
 DEFAULT_MODEL = "piece_bpe_32k.model"
 SPACE = "▁"
-#: Parts remembered by one Python worker before it starts anew.
-REMEMBERED = 250_000
+#: Parts remembered by one Python worker before it starts anew (two generations of them).
+REMEMBERED = 200_000
 #: Bits of a place in an agenda entry.
 PLACE = 40
 PLACES = (1 << PLACE) - 1
 #: Longer parts use a heap; shorter ones of one length go through their agendas together, so many at once.
 WIDEST, ROWS = 48, 8192
-NEVER = 1 << 40
-#: Characters of text that are split at once.
+NEVER = (1 << 31) - 1
+#: Characters of text that are split, encoded and given out at once.
 AT_ONCE = 1 << 20
+#: Fixed value: odd multiplier of the pair table's hash (2^64 by the golden ratio).
+SPREAD = np.uint64(0x9E3779B97F4A7C15)
 
 
 def model_path(model: str) -> str:
@@ -74,13 +87,31 @@ class PieceVocabulary:
         self._pair_table()
 
     def _pair_table(self) -> None:
-        """Symbols as numbers, and which neighbours form a piece of which rank."""
+        """Symbols as numbers, and an open hash table of the neighbours that form a piece, with its rank."""
         symbol = dict(self.ids)
         for p in self.ids:
             for c in p:
                 symbol.setdefault(c, len(self.pieces) + len(symbol))
-        rows = sorted((symbol[p[:k]] << 32 | symbol[p[k:]], self.rank[p], i) for p, i in self.ids.items() for k in range(1, len(p)) if p[:k] in symbol and p[k:] in symbol)
-        self.pair_keys, self.pair_ranks, self.pair_ids = (np.array(x, "i8") for x in zip(*rows))
+        keys, ranks, ids = [], [], []
+        for p, i in self.ids.items():
+            for k in range(1, len(p)):
+                left, right = symbol.get(p[:k]), symbol.get(p[k:])
+                if left is not None and right is not None:
+                    keys.append(left << 32 | right)
+                    ranks.append(self.rank[p])
+                    ids.append(i)
+        keys = np.array(keys, "i8")
+        self.shift = np.uint64(64 - max(4, (4 * len(keys)).bit_length()))
+        size = 1 << (64 - int(self.shift))
+        self.slot_key, self.slot_rank, self.slot_id = np.full(size, -1, "i8"), np.full(size, NEVER, "i4"), np.zeros(size, "i4")
+        todo, at = np.arange(len(keys)), self._slot(keys)
+        while len(todo):  # each round one key moves into each free slot, the others look one slot further
+            free = self.slot_key[at] < 0
+            slots, first = np.unique(at[free], return_index=True)
+            put = todo[free][first]
+            self.slot_key[slots], self.slot_rank[slots], self.slot_id[slots] = keys[put], np.array(ranks, "i4")[put], np.array(ids, "i4")[put]
+            rest = self.slot_key[at] != keys[todo]
+            todo, at = todo[rest], (at[rest] + 1) & (size - 1)
         self.code = np.full(0x110000, -1, "i4")
         for b, i in self.id_of_byte.items():
             if b < 128:
@@ -89,12 +120,23 @@ class PieceVocabulary:
             if len(c) == 1:
                 self.code[ord(c)] = i
 
-    def _ranks(self, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Rank of the piece that two symbols form, or NEVER, and its place in the table."""
+    def _slot(self, key: np.ndarray) -> np.ndarray:
+        return ((key.view("u8") * SPREAD) >> self.shift).view("i8")
+
+    def _places(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """Slot of the piece that two symbols form, or an empty one, whose rank is NEVER."""
         key = left.astype("i8") << 32 | right
-        at = np.searchsorted(self.pair_keys, key)
-        at[at == len(self.pair_keys)] = 0
-        return np.where((self.pair_keys[at] == key) & (left >= 0), self.pair_ranks[at], NEVER), at
+        at = self._slot(key)
+        found = self.slot_key[at]
+        other = np.flatnonzero((found != key) & (found >= 0))
+        while len(other):
+            at[other] = (at[other] + 1) & (len(self.slot_key) - 1)
+            found = self.slot_key[at[other]]
+            other = other[(found != key[other]) & (found >= 0)]
+        return at
+
+    def _ranks(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        return self.slot_rank[self._places(left, right)]
 
     def merge_rows(self, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Agendas of parts of one length: in each round every part merges its best pair, the leftmost among equals.
@@ -104,8 +146,7 @@ class PieceVocabulary:
         n, width = rows.shape
         done, sizes = rows.copy(), np.full(n, width)
         who, r = np.arange(n), rows
-        agenda, _ = self._ranks(r[:, :-1].ravel(), r[:, 1:].ravel())
-        agenda = agenda.reshape(n, width - 1)
+        agenda = self._ranks(r[:, :-1].ravel(), r[:, 1:].ravel()).reshape(n, width - 1)
         while agenda.shape[1]:
             best = agenda.argmin(1)
             lines = np.arange(len(r))
@@ -118,15 +159,19 @@ class PieceVocabulary:
                 lines = lines[: len(r)]
             if not len(r):
                 return done, sizes
-            _, at = self._ranks(r[lines, best], r[lines, best + 1])
-            r[lines, best] = self.pair_ids[at]
-            columns = np.arange(r.shape[1] - 1)
-            r = np.take_along_axis(r, columns + (columns > best[:, None]), 1)
-            agenda = np.take_along_axis(agenda, (columns + (columns >= best[:, None]))[:, :-1], 1)
+            r[lines, best] = self.slot_id[self._places(r[lines, best], r[lines, best + 1])]
+            # all cells but the merged pair's second, and all pairs but the one that merged
+            keep = np.ones(r.shape, bool)
+            keep[lines, best + 1] = False
+            r = r[keep].reshape(len(r), -1)
+            keep = keep[:, 1:]
+            agenda = agenda[keep].reshape(len(r), -1)
             has = np.flatnonzero(best > 0)
-            agenda[has, best[has] - 1] = self._ranks(r[has, best[has] - 1], r[has, best[has]])[0]
+            b = best[has]
+            agenda[has, b - 1] = self._ranks(r[has, b - 1], r[has, b])
             has = np.flatnonzero(best < r.shape[1] - 1)
-            agenda[has, best[has]] = self._ranks(r[has, best[has]], r[has, best[has] + 1])[0]
+            b = best[has]
+            agenda[has, b] = self._ranks(r[has, b], r[has, b + 1])
         done[who, : r.shape[1]] = r
         sizes[who] = r.shape[1]
         return done, sizes
@@ -234,7 +279,7 @@ class Remembered:
     def __init__(self, vocab: PieceVocabulary, most: int = REMEMBERED):
         self.vocab, self.most, self.young, self.old = vocab, most, {}, {}
 
-    def encode(self, texts: list[str]) -> list[bytes]:
+    def encode(self, texts: list[str], check: bool = False) -> list[bytes]:
         """Ids of each text, as 32-bit integers in a row."""
         split, vocab = self.vocab.split, self.vocab
         parts = [split(t) if t else () for t in texts]
@@ -242,17 +287,32 @@ class Remembered:
             self.old, self.young = self.young, {}
         young, old = self.young, self.old
         new = set().union(*parts).difference(young)
-        again = new.intersection(old)
+        again = list(filter(old.__contains__, new))
         young.update(zip(again, map(old.__getitem__, again)))
-        new -= again
+        new.difference_update(again)
         whole = {vocab.escaped(p): p for p in new}
         long = {}
         for e, ids in vocab.merge_all(list(whole)).items():
             (young if len(e) <= WIDEST else long)[whole[e]] = ids
+        if check and new:
+            self.compare(new, young | long if long else young)
         if long:
             return [b"".join([young[p] if p in young else long[p] for p in ps]) for ps in parts]
         return [b"".join(map(young.__getitem__, ps)) for ps in parts]
 
+    def compare(self, parts, known: dict[str, bytes], at_once: int = 4096) -> None:
+        """Raises unless the library gives the same ids for ``parts``, many of them in one text."""
+        vocab, space = self.vocab, array("i", self.vocab.merge(SPACE)).tobytes()
+        # a part that ends in a space would merge with the next one's
+        apart = [p for p in parts if not p or p[-1] == SPACE]
+        joined = [p for p in parts if p and p[-1] != SPACE]
+        for some in [*([p] for p in apart), *(joined[k : k + at_once] for k in range(0, len(joined), at_once))]:
+            text, own = "".join(map(vocab.escaped, some)), b"".join(map(known.__getitem__, some))
+            # the library puts a space before the text
+            text, own = (text[1:], own) if text[0] == SPACE else (text, space + own)
+            if text and own != array("i", vocab.library.encode(text)).tobytes():
+                raise ValueError(f"ids differ from the library's in {text[:200]!r}")
+
 
 def decode_bytes(run: bytes) -> str:
     """UTF-8; each byte that starts no valid character becomes one replacement character."""
@@ -298,24 +358,40 @@ def groups(texts: pa.Array, most: int = AT_ONCE):
         yield some
 
 
-def encode_column(text: Column | str, model: str = DEFAULT_MODEL, check: bool = False) -> Column:
-    """``array<int>`` of piece ids, without begin or end ids."""
-
-    @F.arrow_udf("array<int>")
-    def encode(texts: pa.Array) -> pa.Array:
+def coded(texts: list[str], vocab: PieceVocabulary, known: Remembered, check: bool | str = False) -> tuple[pa.Array, pa.Array]:
+    """Ids and decoded texts of a group of texts."""
+    rows = known.encode(texts, bool(check))
+    shown = []
+    for k, (t, row) in enumerate(zip(texts, rows)):
+        ids = array("i", row).tolist()  # one text's ids at a time are Python numbers
+        shown.append(vocab.decode(ids))
+        if (check == "texts" or (check and k == 0)) and (ids != vocab.library.encode(t) or shown[-1] != vocab.library.decode(ids)):
+            raise ValueError(f"a text's ids or what they decode to differ from the library's: {t[:80]!r}")
+    ends = np.cumsum([0, *(len(x) // 4 for x in rows)])
+    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.frombuffer(b"".join(rows), "i4"))), pa.array(shown, pa.string())
+
+
+def encode_decode(docs: DataFrame, text: str = "text", model: str = DEFAULT_MODEL, check: bool | str = False, ids: str = "ids", decoded: str = "decoded") -> DataFrame:
+    """Adds ``ids`` (``array<int>``, without begin or end ids) and ``decoded``, replacing columns of these names."""
+    if check not in (False, True, "texts"):
+        raise ValueError(f"no such check: {check!r}")
+    kept = [c for c in docs.columns if c not in (ids, decoded)]
+    # the text travels as the last column, so that one named like an added column can be read too
+    source = docs.select(*[F.col(f"`{c}`") for c in kept], F.coalesce(F.col(f"`{text}`").cast("string"), F.lit("")).alias(ids))
+    schema = source.drop(ids).schema if kept else StructType()
+    schema = StructType([*schema.fields, StructField(ids, ArrayType(IntegerType(), False)), StructField(decoded, StringType())])
+
+    def code(batches):
         path = model_path(model)
         vocab, known = vocabulary(path), remembered(path)
-        rows: list[bytes] = []
-        for group in groups(texts):
-            ids = known.encode(group)
-            # one text's ids at a time are Python numbers
-            if check and not all(np.array_equal(np.frombuffer(x, "i4"), vocab.library.encode(t)) for x, t in zip(ids, group)):
-                raise ValueError("ids differ from the library's")
-            rows += ids
-        ends = np.cumsum([0, *(len(x) // 4 for x in rows)])
-        return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.frombuffer(b"".join(rows), "i4")))
+        for batch in batches:
+            at = 0
+            for group in groups(batch.column(len(kept))):
+                part = batch.slice(at, len(group))
+                at += len(group)
+                yield pa.RecordBatch.from_arrays([*part.columns[:-1], *coded(group, vocab, known, check)], [*kept, ids, decoded])
 
-    return encode(text)
+    return source.mapInArrow(code, schema)
 
 
 def decode_column(ids: Column | str, model: str = DEFAULT_MODEL) -> Column:
@@ -331,11 +407,6 @@ def decode_column(ids: Column | str, model: str = DEFAULT_MODEL) -> Column:
     return decode(ids)
 
 
-def encode_decode(docs: DataFrame, text: str = "text", model: str = DEFAULT_MODEL, check: bool = False, ids: str = "ids", decoded: str = "decoded") -> DataFrame:
-    """Adds the columns ``ids`` and ``decoded``, replacing columns of these names."""
-    return docs.withColumn(ids, encode_column(F.coalesce(F.col(text), F.lit("")), model, check)).withColumn(decoded, decode_column(F.col(ids), model))
-
-
 def digests(coded: DataFrame, key: str = "doc_id") -> DataFrame:
     """One row per document: number of ids and SHA-256 of the joined ids and of the decoded text."""
     return coded.select(
