@@ -30,6 +30,26 @@ def words_of(text: Column) -> Column:
     return F.regexp_extract_all(text, F.lit(f"({WORD})"), F.lit(1))
 
 
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """Names for internal columns that ``df`` has none of."""
+    taken, lead = {c.lower() for c in df.columns}, "__"
+    while any((lead + n).lower() in taken for n in names):
+        lead += "_"
+    return [lead + n for n in names]
+
+
+def col(name: str) -> Column:
+    """A column by its plain name, dots included."""
+    return F.col("`" + name.replace("`", "``") + "`")
+
+
+def thinned(df: DataFrame, key: Column, rows: int, most: int) -> DataFrame:
+    """Of ``rows`` rows those whose hash falls in a share that holds about twice ``most``; all, if they are few."""
+    if rows <= 4 * most:
+        return df
+    return df.where(F.pmod(F.xxhash64(F.lit(1), key), F.lit(1 << 40)) < int(2.0 * most * (1 << 40) / rows))
+
+
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
@@ -37,11 +57,13 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 def shared_dir(spark: SparkSession) -> str:
     """A new folder below the one that driver and executors share.
 
-    The cluster names it in ``spark.checkpoint.dir``; only where nothing is set (tests on one
-    machine) a temporary folder is used.
+    The cluster names it in ``spark.checkpoint.dir``; only where nothing is set and all runs on one
+    machine (tests) a temporary folder is used.
     """
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        if not spark.sparkContext.master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         base = "file://" + tempfile.mkdtemp(prefix="shared-")
     if not spark.sparkContext.getCheckpointDir():
         spark.sparkContext.setCheckpointDir(base)

@@ -8,8 +8,10 @@ Only the fit is bounded: at most ``most_rows`` labelled rows, those with the sma
 doc_id, are gathered as a matrix of ``len(FEATURES)`` numbers each. Scoring covers every row.
 
 Defined results: null texts count as empty, and empty texts have statistics of zero and so a
-score. Documents with labels that disagree, null labels or a null doc_id teach nothing. With no
-usable labels or one class only, the score is the share of label 1 (0.5 without labels).
+score. Documents with labels that disagree, null labels or a null doc_id teach nothing; of a
+repeated doc_id the text with the smallest hash teaches. With no usable labels or one class
+only, the score is the share of label 1 (0.5 without labels). Rows aren't merged: repeated rows
+have equal scores. Extra columns pass through whatever their names; ``score`` replaces those it adds.
 """
 
 from __future__ import annotations
@@ -20,60 +22,60 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import let, text_of
+from .common import col, fresh, let, text_of
 from .line_rules import word_array
 
 FEATURES = ("log_words", "word_length", "symbols", "separators", "capitals", "digits", "bangs", "endings", "distinct_words", "repeats", "distinct_lines", "line_words", "short_words", "beyond_ascii", "longest_word")
 
 
-def statistics(docs: DataFrame, text: str = "text") -> DataFrame:
-    """Adds the column ``__f``, a struct of the features of each whole text."""
+def statistics(docs: DataFrame, text: str = "text", into: str = "features") -> DataFrame:
+    """Adds the column ``into``, a struct of the features of each whole text, replacing a column of this name."""
     t = text_of(text)
     count = lambda pattern: F.regexp_count(t, F.lit(pattern)).cast("double")
     left = lambda drop: F.length(F.regexp_replace(t, F.lit(drop), F.lit(""))).cast("double")  # noqa: E731  cheaper where most characters match
-    d = docs.withColumns({"__words": word_array(t), "__lines": F.split(t, "\n")})
-    n = F.size("__words").cast("double")
-    d = d.withColumns(
-        {
-            "__n": n,
-            "__letters": left(r"\P{L}+"),
-            "__chars": left(r"[\x20\x09-\x0D]+"),
-            "__symbols": count(r"[#*$%&<>_=~^\\]"),
-            "__bars": count(r"[|›»•→]"),
-            "__capitals": count(r"\p{Lu}"),
-            "__digits": count(r"[0-9]"),
-            "__bangs": count("!"),
-            "__ends": count(r"[.?!]"),
-            "__beyond": left(r"[\x00-\x7F]+"),
-            "__distinct": F.size(F.array_distinct("__words")).cast("double"),
-            "__repeats": let(F.col("__words"), lambda a: F.size(F.filter(a, lambda w, i: F.coalesce(F.get(a, i - 1) == w, F.lit(False))))).cast("double"),
-            "__short": F.size(F.filter("__words", lambda w: F.length(w) <= 3)).cast("double"),
-            "__longest": F.coalesce(F.array_max(F.transform("__words", F.length)), F.lit(0)).cast("double"),
-            "__m": F.size("__lines").cast("double"),
-            "__dm": F.size(F.array_distinct("__lines")).cast("double"),
-        }
-    )
-    c = F.col
-    share = lambda a, b: F.when(b > 0, a / b).otherwise(F.lit(0.0))
+    names = ("words", "lines", "n", "letters", "chars", "symbols", "bars", "capitals", "digits", "bangs", "ends", "beyond", "distinct", "repeats", "short", "longest", "m", "dm")
+    to = dict(zip(names, fresh(docs, *names)))
+    d = docs.withColumns({to["words"]: word_array(t), to["lines"]: F.split(t, "\n")})
+    words, lines = F.col(to["words"]), F.col(to["lines"])
+    found = {
+        "n": F.size(words),
+        "letters": left(r"\P{L}+"),
+        "chars": left(r"[\x20\x09-\x0D]+"),
+        "symbols": count(r"[#*$%&<>_=~^\\]"),
+        "bars": count(r"[|›»•→]"),
+        "capitals": count(r"\p{Lu}"),
+        "digits": count(r"[0-9]"),
+        "bangs": count("!"),
+        "ends": count(r"[.?!]"),
+        "beyond": left(r"[\x00-\x7F]+"),
+        "distinct": F.size(F.array_distinct(words)),
+        "repeats": let(words, lambda a: F.size(F.filter(a, lambda w, i: F.coalesce(F.get(a, i - 1) == w, F.lit(False))))),
+        "short": F.size(F.filter(words, lambda w: F.length(w) <= 3)),
+        "longest": F.coalesce(F.array_max(F.transform(words, F.length)), F.lit(0)),
+        "m": F.size(lines),
+        "dm": F.size(F.array_distinct(lines)),
+    }
+    d = d.withColumns({to[k]: v.cast("double") for k, v in found.items()})
+    c = lambda name: F.col(to[name])
+    share = lambda a, b: F.when(c(b) > 0, c(a) / c(b)).otherwise(F.lit(0.0))
     values = {
-        "log_words": F.log1p(c("__n")),
-        "word_length": share(c("__chars"), c("__n")),
-        "symbols": share(c("__symbols"), c("__chars")),
-        "separators": share(c("__bars"), c("__n")),
-        "capitals": share(c("__capitals"), c("__letters")),
-        "digits": share(c("__digits"), c("__chars")),
-        "bangs": share(c("__bangs"), c("__n")),
-        "endings": share(c("__ends"), c("__n")),
-        "distinct_words": share(c("__distinct"), c("__n")),
-        "repeats": share(c("__repeats"), c("__n")),
-        "distinct_lines": share(c("__dm"), c("__m")),
-        "line_words": share(c("__n"), c("__m")),
-        "short_words": share(c("__short"), c("__n")),
-        "beyond_ascii": share(c("__beyond"), c("__chars")),
-        "longest_word": c("__longest"),
+        "log_words": F.log1p(c("n")),
+        "word_length": share("chars", "n"),
+        "symbols": share("symbols", "chars"),
+        "separators": share("bars", "n"),
+        "capitals": share("capitals", "letters"),
+        "digits": share("digits", "chars"),
+        "bangs": share("bangs", "n"),
+        "endings": share("ends", "n"),
+        "distinct_words": share("distinct", "n"),
+        "repeats": share("repeats", "n"),
+        "distinct_lines": share("dm", "m"),
+        "line_words": share("n", "m"),
+        "short_words": share("short", "n"),
+        "beyond_ascii": share("beyond", "chars"),
+        "longest_word": c("longest"),
     }
-    out = d.withColumn("__f", F.struct(*[values[f].alias(f) for f in FEATURES]))
-    return out.drop(*[x for x in d.columns if x.startswith("__") and x not in docs.columns])
+    return d.withColumn(into, F.struct(*[values[f].alias(f) for f in FEATURES])).drop(*to.values())
 
 
 Rule = tuple[tuple[int, bool, float], ...]  # feature, above, threshold
@@ -196,15 +198,30 @@ def held_out(key: str, modulus: int, rest: int) -> Column:
 
 def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text", label: str = "quality", most_rows: int = 12_000) -> RuleEnsemble:
     """Learns from rows that aren't held out (CRC-32 of the key as text, modulo 3, is 1)."""
-    usable = labels.where(F.col(label).isin(0, 1) & F.col(key).isNotNull() & ~held_out(key, 3, 1)).groupBy(key).agg(F.min(label).alias("__y"), F.max(label).alias("__y2")).where("__y = __y2")
+    marked = labels.select(F.col(key).alias("key"), F.col(label).alias("y")).where(F.col("y").isin(0, 1) & F.col("key").isNotNull() & ~held_out("key", 3, 1))
+    usable = marked.groupBy("key").agg(F.min("y").alias("y"), F.max("y").alias("most")).where("y = most")
     # bounded: at most most_rows keys and labels
-    chosen = usable.select(key, "__y").orderBy(F.xxhash64(key), key).limit(most_rows)
-    rows = statistics(docs.select(key, text).join(F.broadcast(chosen), key), text).select(key, "__y", "__f.*").limit(4 * most_rows).toPandas()
-    rows = rows.drop_duplicates(key).sort_values(key)
-    return fit_matrix(rows[list(FEATURES)].to_numpy("f8"), rows["__y"].to_numpy("f8"))
+    chosen = usable.select("key", "y").orderBy(F.xxhash64("key"), "key").limit(most_rows)
+    texts = docs.select(F.col(key).alias("key"), F.col(text).alias("text")).join(F.broadcast(chosen), "key")
+    # one row per key: of repeated ids the text with the smallest hash
+    rows = statistics(texts).groupBy("key").agg(F.min("y").alias("y"), F.min_by("features", F.xxhash64("text")).alias("features")).select("key", "y", "features.*").toPandas().sort_values("key")
+    return fit_matrix(rows[list(FEATURES)].to_numpy("f8"), rows["y"].to_numpy("f8"))
 
 
 def score(docs: DataFrame, model: RuleEnsemble, text: str = "text") -> DataFrame:
     """Adds ``score`` and ``predicted``, replacing columns of these names."""
-    scored = statistics(docs, text).withColumn("score", model.score(F.col("__f"))).drop("__f")
+    (features,) = fresh(docs, "features")
+    scored = statistics(docs, text, features).withColumn("score", model.score(F.col(features))).drop(features)
     return scored.withColumn("predicted", (F.col("score") >= 0.5).cast("int"))
+
+
+def accepted(docs: DataFrame, model: RuleEnsemble, text: str = "text", least: float = 0.5) -> DataFrame:
+    """The rows with a score of ``least`` or more, with the columns of ``docs``.
+
+    The score goes through a generator: a filter on a plain column would be pushed below it, and the
+    statistics would be written out again for every rule that looks at them.
+    """
+    features, found = fresh(docs, "features", "score")
+    scored = statistics(docs, text, features)
+    scored = scored.select("*", F.explode(F.array(model.score(F.col(features)))).alias(found))
+    return scored.where(F.col(found) >= least).select(*[col(c) for c in docs.columns])
