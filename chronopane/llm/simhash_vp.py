@@ -17,7 +17,9 @@ alternating large and small stars, with a checkpoint after each round.
 Defined results: null and empty texts, and texts without words, have fingerprint zero and link
 like any other. Rows with equal ids aren't linked by that, so two components may have the same
 least id; ``keep_first`` keeps a row of each. Rows with a null id get the least id
-of their component, or null if it has none. Extra columns pass through untouched.
+of their component, or null if it has none. A table without rows gives one without rows.
+``near_duplicates`` gives a row of three columns for every row; ``keep_first`` passes whole rows
+through, whatever the names of their columns.
 """
 
 from __future__ import annotations
@@ -29,13 +31,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, fresh
 
 #: Fixed by the contract: linking radius, shingle words and hash seed.
 RADIUS, SHINGLE, SEED = 3, 3, 42
 SEGMENTS = 2
-#: Bounds: fingerprints for the trees, fingerprints per shard aimed at, most levels, fingerprints of a leaf in a shard.
-SAMPLE, SHARD, MOST_LEVELS, LEAF = 65_536, 4096, 16, 96
+#: Bounds: fingerprints for the trees (or ``PER_SHARD`` for each shard, if that is more: a few bytes for each
+#: ``SHARD`` rows), fingerprints per shard aimed at, fingerprints of a leaf in a shard.
+SAMPLE, PER_SHARD, SHARD, LEAF = 65_536, 4, 4096, 96
 #: Pairs compared at once inside a shard.
 BLOCK = 1 << 21
 
@@ -180,11 +183,12 @@ def links(classes: DataFrame, n: int, segments: int = SEGMENTS, radius: int = RA
 
     Their components are those of all pairs within the radius.
     """
-    levels = min(MOST_LEVELS, max(0, math.ceil(math.log2(max(n, 1) / shard))))
+    levels = max(0, math.ceil(math.log2(max(n, 1) / shard)))
     seg_radius = radius // segments
-    share = min(0.125, SAMPLE / max(n, 1))
-    # bounded by SAMPLE; a set of it for small inputs is at most an eighth of them
-    some = classes.select("fp").where(F.pmod(F.xxhash64(F.lit(3), "fp"), F.lit(1 << 20)) < int(share * (1 << 20)) + 1).limit(2 * SAMPLE).toPandas()["fp"]
+    sample_size = max(SAMPLE, PER_SHARD << levels)
+    share = min(0.125, sample_size / max(n, 1))
+    # the sample is an eighth of a small input at most
+    some = classes.select("fp").where(F.pmod(F.xxhash64(F.lit(3), "fp"), F.lit(1 << 40)) < int(share * (1 << 40)) + 1).limit(2 * sample_size).toPandas()["fp"]
     sample = np.sort(some.to_numpy("i8")).view("u8")
     if not len(sample):
         sample = np.zeros(1, "u8")
@@ -210,19 +214,22 @@ def links(classes: DataFrame, n: int, segments: int = SEGMENTS, radius: int = RA
     return dealt.groupBy("shard").applyInArrow(within, "a long, b long").distinct()
 
 
-def components(edges: DataFrame, rounds: int = 50) -> DataFrame:
+def components(edges: DataFrame, rounds: int | None = None) -> DataFrame:
     """``node`` and the least node that it is connected to, for all nodes of ``edges`` (``a``, ``b``).
 
     Alternates large stars (neighbours that are larger go to the least) and small stars (the
-    others do); each round ends in a checkpoint, and nothing but a count and a sum reaches the driver.
+    others do) until a round changes nothing; each round ends in a checkpoint, and nothing but a
+    count and a sum reaches the driver. More than ``rounds`` rounds, if given, raise.
     """
     e = cut(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct())
-    before = None
-    for _ in range(rounds):
+    before, done = None, 0
+    while True:
         state = tuple(e.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
         if state[0] == 0 or state == before:
-            break
-        before = state
+            return e.groupBy("a").agg(F.min("b").alias("root")).withColumnRenamed("a", "node")
+        if rounds is not None and done >= rounds:
+            raise RuntimeError(f"components still change after {rounds} rounds")
+        before, done = state, done + 1
         both = e.unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
         large = both.join(least, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b"))
@@ -231,25 +238,24 @@ def components(edges: DataFrame, rounds: int = 50) -> DataFrame:
         small = large.join(small_least, "a")
         small = small.select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(small_least.select("a", F.col("m").alias("b")))
         e = cut(small.where("a <> b").distinct())
-    return e.groupBy("a").agg(F.min("b").alias("root")).withColumnRenamed("a", "node")
 
 
 def rooted(docs: DataFrame, key: str = "doc_id", text: str = "text", segments: int = SEGMENTS, shard: int = SHARD) -> DataFrame:
-    """``key``, ``fp``, ``root`` (the least fingerprint of the component) and ``component_id`` for every row of ``docs``."""
-    marked = cut(docs.select(F.col(key).cast("long").alias("__key"), fingerprint_column(F.col(text)).alias("fp")))
+    """``id``, ``digest`` (a hash of the text), ``fp``, ``root`` (the least fingerprint of the component) and ``component_id`` for every row of ``docs``."""
+    marked = cut(docs.select(F.col(key).cast("long").alias("id"), F.xxhash64(F.col(text)).alias("digest"), fingerprint_column(F.col(text)).alias("fp")))
     # one row per fingerprint; its node is the fingerprint itself, so null ids need no care
-    classes = marked.groupBy("fp").agg(F.min("__key").alias("least")).withColumn("node", F.col("fp"))
+    classes = marked.groupBy("fp").agg(F.min("id").alias("least")).withColumn("node", F.col("fp"))
     classes = cut(classes)
     roots = components(links(classes, classes.count(), segments=segments, shard=shard))
     joined = classes.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     ids = joined.groupBy("root").agg(F.min("least").alias("component_id"))
     of_fp = joined.select("fp", "root", "least").join(ids, "root").select("fp", "root", "component_id")
-    return marked.join(of_fp, "fp").select(F.col("__key").alias(key), "fp", "root", "component_id")
+    return marked.join(of_fp, "fp").select("id", "digest", "fp", "root", "component_id")
 
 
 def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", segments: int = SEGMENTS, shard: int = SHARD) -> DataFrame:
     """``key``, ``fp`` (long) and ``component_id`` for every row of ``docs``."""
-    return rooted(docs, key, text, segments, shard).select(key, "fp", "component_id")
+    return rooted(docs, key, text, segments, shard).select(F.col("id").alias(key), "fp", "component_id")
 
 
 def fingerprint_hex(fp: Column) -> Column:
@@ -259,14 +265,19 @@ def fingerprint_hex(fp: Column) -> Column:
 def keep_first(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """One row of each group of near-duplicates: the least id; the first of rows with equal ids and texts.
 
-    Rows with a null id can't be told apart and all stay.
+    Rows with a null id can't be told apart and all stay. The texts are shuffled once; rows whose id
+    and text come more than once are few, or the same text, and take a path of their own.
     """
-    found = rooted(docs, key, text)
-    # rows of one id may differ in text: of each component whose least id it is, the row of the least fingerprint stays
-    of_root = found.where(F.col(key).isNotNull()).groupBy(F.col(key).alias("__k"), "root").agg(F.min("fp").alias("__fp"), F.first("component_id").alias("__c"), F.count("*").alias("__n"))
-    stay = of_root.groupBy("__k").agg(F.collect_list(F.when(F.col("__k") == F.col("__c"), F.col("__fp"))).alias("__fps"), F.sum("__n").alias("__n")).where(F.size("__fps") > 0)
-    kept = docs.join(stay, docs[key] == F.col("__k"))
-    once = kept.where("__n = 1").select(*[docs[c] for c in docs.columns])
-    again = kept.where("__n > 1").withColumn("__same", fingerprint_column(F.col(text))).where("array_contains(__fps, __same)").dropDuplicates(["__k", "__same"]).select(*[F.col(f"`{c}`") for c in docs.columns])
-    nulls = docs.where(F.col(key).isNull())
-    return once.unionByName(again).unionByName(nulls)
+    found = rooted(docs, key, text).where("id is not null")
+    texts = found.groupBy("id", "digest").agg(F.first("fp").alias("fp"), F.first("root").alias("root"), F.first("component_id").alias("c"), F.count("*").alias("n"))
+    # one id may have unlike texts: of each component whose least id it is, the text of the least fingerprint stays
+    stay = texts.where("id = c").groupBy("id", "root").agg(F.min(F.struct("fp", "digest", "n")).alias("s"))
+    id_, digest, same = fresh(docs, "id", "digest", "same")
+    stay = cut(stay.select(F.col("id").alias(id_), F.col("s.digest").alias(digest), F.col("s.n").alias(same)))
+    this = (docs[key].cast("long") == F.col(id_)) & (F.xxhash64(docs[text]) == F.col(digest))
+    columns = [docs[f"`{c}`"] for c in docs.columns]
+    kept = docs.join(stay.where(F.col(same) == 1), this).select(*columns).unionByName(docs.where(docs[key].isNull()))
+    again = stay.where(F.col(same) > 1)
+    if again.isEmpty():
+        return kept
+    return kept.unionByName(docs.join(again, this).dropDuplicates([id_, digest]).select(*columns))
