@@ -10,7 +10,9 @@ every whole text.
 
 Defined results: null texts and texts without a letter are ``und`` with score 0. Equal
 distances go to the language that comes first by code point; equal counts to the n-gram that
-does. Without labelled documents every text is ``und``.
+does. Without labelled documents every text is ``und``. Rows with equal ids are chosen together;
+repeated rows get equal results. Extra columns pass through whatever their names; ``identify``
+replaces columns of the names that it adds.
 """
 
 from __future__ import annotations
@@ -22,11 +24,14 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import fresh
 from .rule_ensemble import held_out
 
 #: n-grams of a profile and of a document.
 RANKS = 300
 LONGEST = 3
+#: Keys that are sent to all tasks; more are joined by shuffling.
+MOST_BROADCAST = 500_000
 #: Characters counted at once, so that very long texts need bounded memory.
 AT_ONCE = 1 << 20
 
@@ -81,14 +86,17 @@ def top_ranked(codes: np.ndarray, counts: np.ndarray, ranks: int = RANKS) -> np.
 
 def learn(docs: DataFrame, key: str = "doc_id", text: str = "text", lang: str = "lang", most_rows: int = 1500, ranks: int = RANKS) -> dict[str, np.ndarray]:
     """Profiles by language from rows with a language that aren't held out (CRC-32 of the key as text, modulo 4, is 2)."""
-    usable = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull() & ~held_out(key, 4, 2)).select(F.col(key).alias("__k"), F.col(lang).alias("lang"), F.col(text).alias("text"))
-    # bounded: most_rows keys per language. The rank is taken on keys alone, and of a frequent language
-    # only on keys whose hash falls in a share that holds about twice as many
-    counts = usable.groupBy("lang").agg(F.count(F.lit(1)).alias("__n"))
-    share = F.pmod(F.xxhash64(F.lit(1), "__k"), F.lit(1 << 30)) < F.lit(2.0 * most_rows * (1 << 30)) / F.col("__n")
-    keys = usable.select("__k", "lang").join(counts, "lang").where((F.col("__n") <= 4 * most_rows) | share).drop("__n")
-    first = Window.partitionBy("lang").orderBy(F.xxhash64("__k"), "__k")
-    chosen = keys.withColumn("__r", F.row_number().over(first)).where(F.col("__r") <= most_rows).drop("__r").distinct()
+    usable = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull() & ~held_out(key, 4, 2)).select(F.col(key).alias("k"), F.col(lang).alias("lang"), F.col(text).alias("text"))
+    # one number per language reaches the driver; of a frequent language only rows whose hash falls in a
+    # share that holds about twice as many as wanted go further, and they are told before any shuffle
+    sizes = {r["lang"]: r["n"] for r in usable.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
+    many = {x: n for x, n in sizes.items() if n > 4 * most_rows}
+    near = usable
+    if many:
+        limit = F.element_at(F.create_map(*[F.lit(v) for x, n in sorted(many.items()) for v in (x, int(2.0 * most_rows * (1 << 40) / n))]), F.col("lang"))
+        near = usable.where(F.pmod(F.xxhash64(F.lit(1), "k"), F.lit(1 << 40)) < F.coalesce(limit, F.lit(1 << 40)))
+    first = Window.partitionBy("lang").orderBy(F.xxhash64("k"), "k")
+    chosen = near.select("k", "lang").withColumn("r", F.row_number().over(first)).where(F.col("r") <= most_rows).select("k", "lang").distinct()
 
     def count(batches):
         for batch in batches:
@@ -100,7 +108,9 @@ def learn(docs: DataFrame, key: str = "doc_id", text: str = "text", lang: str =
                         sums[c] = sums.get(c, 0) + n
                 yield pa.record_batch([pa.array([name] * len(sums)), pa.array(list(sums), pa.int64()), pa.array(list(sums.values()), pa.int64())], ["lang", "code", "n"])
 
-    texts = usable.join(F.broadcast(chosen), ["__k", "lang"], "left_semi").select("lang", "text")
+    # bounded: most_rows keys per language; a broadcast only while languages are few
+    chosen = F.broadcast(chosen) if len(sizes) * most_rows <= MOST_BROADCAST else chosen
+    texts = near.join(chosen, ["k", "lang"], "left_semi").select("lang", "text")
     sums = texts.mapInArrow(count, "lang string, code long, n long").groupBy("lang", "code").agg(F.sum("n").alias("n"))
     order = Window.partitionBy("lang").orderBy(F.col("n").desc(), "code")
     top = sums.withColumn("r", F.row_number().over(order)).where(F.col("r") <= ranks).toPandas()  # ranks rows per language
@@ -143,4 +153,6 @@ def identify(docs: DataFrame, profiles: dict[str, np.ndarray], text: str = "text
         found = [table.nearest(t.as_py()) for t in texts]
         return pa.StructArray.from_arrays([pa.array([x[0] for x in found], pa.string()), pa.array([x[1] for x in found], pa.float64())], ["lang_pred", "score"])
 
-    return docs.withColumn("__p", predict(F.col(text))).withColumns({"lang_pred": F.col("__p.lang_pred"), "score": F.col("__p.score")}).drop("__p")
+    (found,) = fresh(docs, "found")
+    marked = docs.withColumn(found, predict(F.col(text)))
+    return marked.withColumns({"lang_pred": F.col(found)["lang_pred"], "score": F.col(found)["score"]}).drop(found)
