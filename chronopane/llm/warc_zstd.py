@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import shared_dir
+from .common import shared_dir, thinned
 
 #: The dictionary's frame, the record's line ends and version.
 DICTIONARY_MAGIC = 0x184D2A5D
@@ -133,8 +133,13 @@ def with_roles(pages: DataFrame, page_id: str, url: str, html: str, least_bytes:
 
 def write_archives(pages: DataFrame, folder: str, page_id: str = "page_id", url: str = "url", html: str = "html", least_bytes: int = 0, archive_bytes: int = ARCHIVE_BYTES) -> DataFrame:
     """Writes all rows as archives into ``folder``; returns the committed manifest (``path``, ``records``, ``bytes``)."""
-    # bounded: SAMPLE_RECORDS records of SAMPLE_BYTES each
-    seen = pages.select(F.substring(F.coalesce(F.col(html), F.lit("")), 1, SAMPLE_BYTES).alias("h"), F.col(url).cast("string").alias("u"), F.xxhash64(page_id).alias("k")).orderBy("k", "h", "u").limit(SAMPLE_RECORDS).collect()
+    # bounded: SAMPLE_RECORDS hashes of ids are chosen first, and only then as many records of SAMPLE_BYTES each fetched
+    rows = pages.select(F.xxhash64(page_id).alias("k"), F.coalesce(F.col(html), F.lit("")).alias("h"), F.col(url).cast("string").alias("u"))
+    near = thinned(rows, F.col("k"), pages.count(), SAMPLE_RECORDS)
+    chosen = near.select("k").distinct().orderBy("k").limit(SAMPLE_RECORDS)
+    taken = near.join(F.broadcast(chosen), "k", "left_semi")
+    # of rows with equal ids one is enough
+    seen = taken.groupBy("k").agg(F.min_by(F.struct(F.substring("h", 1, SAMPLE_BYTES).alias("h"), "u"), F.xxhash64("h", "u")).alias("r")).orderBy("k").select("k", "r.h", "r.u").collect()
     samples = []
     for r in seen:
         payload = r["h"].encode()
