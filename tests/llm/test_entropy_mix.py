@@ -42,12 +42,44 @@ def test_odd_rows(spark):
     assert all(r["target"] == 0 for r in em.mix(docs.where("doc_id in (1, 5)")).collect())
 
 
-def test_newton_reaches_the_root(spark):
-    from pyspark.sql import functions as F
+def test_dual_against_a_plain_solver(spark):
+    """Tilts, by source, against bisection in numpy; the gradient is near zero."""
+    import numpy as np
 
-    rows = [(float(s), float(s) * r) for s in (1, 1000, 10**12) for r in (1e-9, 0.01, 0.5, 1, 2, 3)]
-    for r in spark.createDataFrame(rows, "s double, t double").withColumn("rate", em.newton_rate(F.col("s"), F.col("t"))).collect():
-        assert r["rate"] == pytest.approx(r["t"] / r["s"], rel=1e-9)
+    rng = np.random.default_rng(4)
+    rows, targets_, sizes = [], [], {}
+    for s, ratio in (("up", 2.7), ("little", 1.05), ("down", 0.02), ("same", 1.0), ("full", 3.0), ("one", 0.4)):
+        size = rng.lognormal(4, 1.5, 1 if s == "one" else 400).astype(int) + 1
+        sizes[s] = size
+        values, n = np.unique(size, return_counts=True)
+        rows += [(False, s, int(v), int(k)) for v, k in zip(values, n)]
+        targets_.append((False, s, int(size.sum()), float(size.sum() * ratio)))
+    table = spark.createDataFrame(rows, "no_source boolean, source string, size long, n long")
+    plan = em.solve(table, spark.createDataFrame(targets_, "no_source boolean, source string, source_size long, target double"))
+    for r in plan.collect():
+        x = sizes[r["source"]]
+        assert r["mean"] == pytest.approx(x.mean())
+        if r["stopped"]:
+            assert r["source"] == "full"
+            continue
+        given = lambda t: float((x * np.minimum(3, np.exp(np.minimum(t * x / x.mean(), 50)))).sum())
+        assert given(r["tilt"]) == pytest.approx(r["target"], rel=1e-8)
+        low, high = -1e6, 1e6
+        for _ in range(200):
+            mid = (low + high) / 2
+            low, high = (mid, high) if given(mid) < r["target"] else (low, mid)
+        assert r["tilt"] == pytest.approx(low, rel=1e-5, abs=1e-7)
+
+
+def test_rates_tilt_by_size_and_null_keys_differ(spark):
+    rows = [(None, "w " * (1 + i % 40) + str(i), "a") for i in range(400)] + [(i, "v " * 4000, "b") for i in range(4)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = em.mix(docs).where("source = 'a'").collect()
+    assert {r["copies"] for r in got} >= {1, 2} or {r["copies"] for r in got} >= {2, 3}
+    assert sum(r["taken"] for r in got) == pytest.approx(got[0]["target"], abs=42)
+    # a longer text has no lower rate where the source is to grow
+    by = lambda part: sum(r["copies"] for r in part) / len(part)
+    assert by([r for r in got if r["size"] > 30]) >= by([r for r in got if r["size"] < 10])
 
 
 def test_query_meets_targets_without_python(spark):
