@@ -10,12 +10,33 @@ from chronopane.llm.queries import op9_multi_index_hash
 
 def test_every_code_within_the_radius_is_found():
     rng = np.random.default_rng(0)
-    codes = rng.integers(0, 2**63, 3000).astype("u8")
-    codes[::3] = codes[0] ^ (np.uint64(1) << rng.integers(0, 63, 1000).astype("u8"))
-    index = mih.MultiIndex(codes)
-    for radius in (3, 7, 11, 20, 31):
+    for words, substrings in ((1, 4), (1, 8), (4, 16)):
+        codes = rng.integers(0, 2**63, (3000, words)).astype("u8")
+        codes[::3] = codes[0]
+        codes[::3, 0] ^= np.uint64(1) << rng.integers(0, 63, 1000).astype("u8")
+        index = mih.MultiIndex(codes, substrings)
         for q in (0, 5, 77):
-            assert index.within(codes[q], radius).tolist() == np.flatnonzero(np.bitwise_count(codes ^ codes[q]) <= radius).tolist()
+            d = mih.distances(codes, codes[q])
+            for radius in (3, 7, 11, 20, 31):
+                assert index.within(codes[q], radius).tolist() == np.flatnonzero(d <= radius).tolist()
+            for least in (1, 10, 1000, 5000):
+                last = np.sort(d)[min(least, len(d)) - 1]
+                assert index.nearest_codes(codes[q], least).tolist() == np.flatnonzero(d <= last).tolist()
+
+
+def test_probing_stays_small_where_neighbours_are_near():
+    """Clustered codes: the probed part of the shard is small, and no code within the radius is missed."""
+    rng = np.random.default_rng(1)
+    centres = rng.integers(0, 2**63, (600, 4)).astype("u8")
+    codes = np.repeat(centres, 40, 0)
+    codes ^= (rng.random((len(codes), 4)) < 0.8) * (np.uint64(1) << rng.integers(0, 63, (len(codes), 4)).astype("u8"))
+    index = mih.MultiIndex(codes)
+    for q in range(0, len(codes), 1000):
+        d = mih.distances(codes, codes[q])
+        for reach, met in index.probes(codes[q]):
+            if reach >= 15:
+                assert met[d <= reach].all() and met.sum() < 0.02 * len(codes)
+                break
 
 
 def test_odd_vectors_ties_and_copies(spark):

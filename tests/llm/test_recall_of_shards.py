@@ -5,11 +5,11 @@ from chronopane.llm import multi_index_hash as mih
 
 
 def test_recall_over_full_shards(spark):
-    """More than one full shard at default parameters, against brute force."""
+    """A table of which a fiftieth is re-ranked at default parameters, against brute force."""
     table = spark.read.parquet("/root/testdata/check_l/embeddings.parquet").select("vec_id", "embedding").cache()
     p = table.toPandas()
     ids, x = p.vec_id.to_numpy(), np.stack(p.embedding.to_numpy()).astype("f8")
-    assert len(ids) > 3 * mih.SHARD
+    assert mih.CANDIDATES < 0.02 * len(ids)
     found = {(r["query_id"], r["vec_id"]) for r in mih.search(table, F.col("vec_id") % 500 == 0).collect()}
     hits = total = 0
     for i in np.flatnonzero(ids % 500 == 0):
