@@ -10,12 +10,17 @@ exclusive) and added unless a base span of their kind covers them already.
 A disguise counts only if it took part in the span and the span's ends aren't inside a word of
 another script, so clean text in any language stays as it is.
 
-Defined results: null and empty texts have no spans. Very long texts take linear time. Spans of
-different kinds may overlap; ``redact`` replaces merged ranges.
+Words for digits and signs are those of English, German, French and Spanish.
+
+Defined results: null and empty texts have no spans. Very long texts take linear time, but for a
+logarithm of the number of their spans. Spans of different kinds may overlap; ``redact`` replaces merged ranges. Rows
+are independent: repeated rows have equal spans, extra columns pass through, and ``find_spans``
+replaces a column of the name that it adds. A table without rows gives one without rows.
 """
 
 from __future__ import annotations
 
+import bisect
 import re
 import unicodedata
 
@@ -33,7 +38,14 @@ LOOK_ALIKES = {
     "․": ".", "。": ".", "｡": ".", "‐": "-", "‑": "-", "‒": "-", "–": "-", "−": "-", " ": " ", " ": " ", " ": " ", " ": " ",
 }
 INVISIBLE = "­​‌‍⁠﻿"
-SPELLED = {"zero": "0", "oh": "0", "one": "1", "two": "2", "three": "3", "four": "4", "five": "5", "six": "6", "seven": "7", "eight": "8", "nine": "9"}
+SPELLED = {
+    "zero": "0", "oh": "0", "one": "1", "two": "2", "three": "3", "four": "4", "five": "5", "six": "6", "seven": "7", "eight": "8", "nine": "9",
+    "null": "0", "eins": "1", "zwei": "2", "zwo": "2", "drei": "3", "vier": "4", "fünf": "5", "sechs": "6", "sieben": "7", "acht": "8", "neun": "9",
+    "zéro": "0", "un": "1", "deux": "2", "trois": "3", "quatre": "4", "cinq": "5", "sept": "7", "huit": "8", "neuf": "9",
+    "cero": "0", "uno": "1", "dos": "2", "tres": "3", "cuatro": "4", "cinco": "5", "seis": "6", "siete": "7", "ocho": "8", "nueve": "9",
+}
+#: The signs' names in English, German, French and Spanish.
+AT, DOT, PLUS = "(?:at|ät|klammeraffe|arobase|arroba)", "(?:dot|punkt|point|punto)", r"(?:plus|más)"
 
 #: Last labels of names with a written-out dot.
 LAST_LABELS = ("com", "org", "net", "edu", "gov", "info", "biz", "io", "co", "dev", "app", "ai", "me", "eu", "uk", "de", "fr", "es", "it", "nl", "ch", "at", "us", "ca", "au", "jp", "in", "br")
@@ -143,29 +155,43 @@ def fold(c: str) -> str | None:
 BEYOND = re.compile(r"[^\x00-\x7f]")
 #: Anything that may be a disguise; most texts have nothing of it and go no further.
 FOLDS = re.compile("[" + "".join(map(re.escape, LOOK_ALIKES)) + INVISIBLE + r"！-～\U0001d400-\U0001d7ff]|(?![0-9])\d")
-DIGIT_WORD = "|".join(SPELLED)
+
+
+def spoken(pattern: str) -> re.Pattern:
+    """A pattern, in any case, in which AT, DOT, PLUS and DIGIT stand for their names in all languages."""
+    digit = "(?:" + "|".join(sorted(SPELLED, key=lambda w: (-len(w), w))) + ")"
+    for name, value in (("OCTET", r"(?:DIGIT(?![A-Za-z])|[0-9])(?:[\s_-]{0,2}(?:DIGIT(?![A-Za-z])|[0-9])){0,40}+"), ("DIGIT", digit), ("PLUS", PLUS), ("AT", AT), ("DOT", DOT)):
+        pattern = pattern.replace(name, value)
+    return re.compile("(?i)" + pattern)
+
+
 #: Every text in which one of the rules below may fire has one of these; more texts than those may.
-WORDED = re.compile(
-    rf"(?i)[\(\[{{<]\s?(?:at|@|dot|\.)\s?[\)\]}}>]|(?<=[A-Za-z0-9])[ _]dot[ _]|[ _]at[ _][A-Za-z0-9-]+(?:[ _]dot[ _]|\.)[A-Za-z0-9-]|\bplus\s+[0-9]"
-    rf"|(?:{DIGIT_WORD})(?:[\s_-]{{0,2}}|\.)(?:{DIGIT_WORD}|[0-9])|[0-9](?:[\s_-]{{0,2}}|\.)(?:{DIGIT_WORD})|\s@\s|[A-Za-z0-9]\s@|@\s[A-Za-z0-9-]"
+WORDED = spoken(
+    r"[\(\[{<]\s?(?:AT|@|DOT|\.)\s?[\)\]}>]|(?<=[A-Za-z0-9])[ _]DOT[ _]|[ _]AT[ _][A-Za-z0-9-]+(?:[ _]DOT[ _]|\.)[A-Za-z0-9-]|\bPLUS\s+[0-9]"
+    r"|DIGIT(?:[\s_-]{0,2}|\.)(?:DIGIT|[0-9])|[0-9](?:[\s_-]{0,2}|\.)DIGIT|\s@\s|[A-Za-z0-9]\s@|@\s[A-Za-z0-9-]"
 )
-BRACKETED_AT = re.compile(r"(?i)(?<=[A-Za-z0-9])\s?[\(\[{<]\s?(?:at|@)\s?[\)\]}>]\s?(?=[A-Za-z0-9])")
-BRACKETED_DOT = re.compile(r"(?i)(?<=[A-Za-z0-9])\s?[\(\[{<]\s?(?:dot|\.)\s?[\)\]}>]\s?(?=[A-Za-z0-9])")
-WORD_DOT = re.compile(r"(?i)(?<=[A-Za-z0-9])[ _]dot[ _](?=[A-Za-z0-9])")
+BRACKETED_AT = spoken(r"(?<=[A-Za-z0-9])\s?[\(\[{<]\s?(?:AT|@)\s?[\)\]}>]\s?(?=[A-Za-z0-9])")
+BRACKETED_DOT = spoken(r"(?<=[A-Za-z0-9])\s?[\(\[{<]\s?(?:DOT|\.)\s?[\)\]}>]\s?(?=[A-Za-z0-9])")
+WORD_DOT = spoken(r"(?<=[A-Za-z0-9])[ _]DOT[ _](?=[A-Za-z0-9])")
 SPACED_AT = re.compile(r"(?<=[A-Za-z0-9])\s?@\s?(?=[A-Za-z0-9-]{1,63}(?:\.[A-Za-z0-9-]{1,63}){0,8}\.[A-Za-z]{2,})")
 #: Written-out signs count only inside a whole address or between four numbers.
-SAID = re.compile(r"(?i)[ _](?:dot|at)[ _]")
-ADDRESS_SAID = re.compile(
-    r"(?i)(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}(?:[ _]dot[ _][A-Za-z0-9_%+-]{1,64}){0,4}([ _]at[ _]|@)"
-    r"(?:(?<=[ _])[A-Za-z0-9-]{1,63}(?:(?:[ _]dot[ _]|\.)[A-Za-z0-9-]{1,63}){0,5}[ _]dot[ _](?!(?:" + "|".join(NOT_LABELS) + r")(?![A-Za-z0-9-]))[A-Za-z]{2,24}"
-    r"|[A-Za-z0-9-]{1,63}(?:(?:[ _]dot[ _]|\.)[A-Za-z0-9-]{1,63}){0,5}(?:[ _]dot[ _]|\.)(?:" + "|".join(LAST_LABELS) + r"))(?![A-Za-z0-9-])"
+SAID = spoken(r"[ _](?:DOT|AT)[ _]")
+ADDRESS_SAID = spoken(
+    r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}(?:[ _]DOT[ _][A-Za-z0-9_%+-]{1,64}){0,4}([ _]AT[ _]|@)"
+    r"(?:(?<=[ _])[A-Za-z0-9-]{1,63}(?:(?:[ _]DOT[ _]|\.)[A-Za-z0-9-]{1,63}){0,5}[ _]DOT[ _](?!(?:" + "|".join(NOT_LABELS) + r")(?![A-Za-z0-9-]))[A-Za-z]{2,24}"
+    r"|[A-Za-z0-9-]{1,63}(?:(?:[ _]DOT[ _]|\.)[A-Za-z0-9-]{1,63}){0,5}(?:[ _]DOT[ _]|\.)(?:" + "|".join(LAST_LABELS) + r"))(?![A-Za-z0-9-])"
 )
-NUMBERS_SAID = re.compile(r"(?i)(?<![0-9.])[0-9]{1,3}(?:(?:[ _]dot[ _]|\.)[0-9]{1,3}){3}(?![0-9.])")
+NUMBERS_SAID = spoken(r"(?<![0-9.])[0-9]{1,3}(?:(?:[ _]DOT[ _]|\.)[0-9]{1,3}){3}(?![0-9.])")
 #: Four dotted groups of digits and words for digits; groups of other than one to three are turned down after the match.
-OCTET = rf"(?:(?:{DIGIT_WORD})(?![A-Za-z])|[0-9])(?:[\s_-]{{0,2}}(?:(?:{DIGIT_WORD})(?![A-Za-z])|[0-9])){{0,40}}+"
-OCTETS_SAID = re.compile(rf"(?i)(?<![A-Za-z0-9.])({OCTET})(?:[ _]dot[ _]|\.)({OCTET})(?:[ _]dot[ _]|\.)({OCTET})(?:[ _]dot[ _]|\.)({OCTET})(?![A-Za-z]|\.[0-9])")
-DIGIT_RUN = re.compile(rf"(?i)(?:\bplus\s+)?(?<![A-Za-z])(?:{DIGIT_WORD}|[0-9])(?:[\s-]{{0,2}}(?:{DIGIT_WORD}|[0-9])(?![A-Za-z]|(?<=[a-z])[0-9])){{6,40}}(?![A-Za-z])")
-ONE_DIGIT_WORD = re.compile(rf"(?i){DIGIT_WORD}|plus\s+")
+OCTETS_SAID = spoken(r"(?<![A-Za-z0-9.])(OCTET)(?:[ _]DOT[ _]|\.)(OCTET)(?:[ _]DOT[ _]|\.)(OCTET)(?:[ _]DOT[ _]|\.)(OCTET)(?![A-Za-z]|\.[0-9])")
+DIGIT_RUN = spoken(r"(?:\bPLUS\s+)?(?<![A-Za-z])(?:DIGIT|[0-9])(?:[\s-]{0,2}(?:DIGIT|[0-9])(?![A-Za-z]|(?<=[a-z])[0-9])){6,40}(?![A-Za-z])")
+ONE_DIGIT_WORD = spoken(r"DIGIT|PLUS\s+")
+DIGITS_APART = spoken(r"(DIGIT)[\s-]+(?=DIGIT)")
+
+
+def digit_of(word: re.Match) -> str:
+    """A digit, or the sign that a number begins with."""
+    return SPELLED.get(word[0].lower().replace("ſ", "s"), "+")
 
 
 def address_said(m: re.Match) -> str:
@@ -178,15 +204,14 @@ def digits_said(m: re.Match) -> str | None:
     """A run of digits and words for digits, as digits with the separators that numbers have."""
     if not ONE_DIGIT_WORD.search(m[0]):
         return None
-    spelled = re.sub(rf"(?i)({DIGIT_WORD})[\s-]+(?=(?:{DIGIT_WORD}))", r"\1", m[0])
-    return ONE_DIGIT_WORD.sub(lambda w: "+" if w[0][0] in "pP" else SPELLED[w[0].lower().replace("ſ", "s")], spelled)
+    return ONE_DIGIT_WORD.sub(digit_of, DIGITS_APART.sub(r"\1", m[0]))
 
 
 def octets_said(m: re.Match) -> str | None:
     """An address of four groups, if words for digits stand in it."""
     if not ONE_DIGIT_WORD.search(m[0]):
         return None
-    groups = [ONE_DIGIT_WORD.sub(lambda w: SPELLED[w[0].lower().replace("ſ", "s")], re.sub(r"[\s_-]", "", g)) for g in m.groups()]
+    groups = [ONE_DIGIT_WORD.sub(digit_of, re.sub(r"[\s_-]", "", g)) for g in m.groups()]
     return ".".join(groups) if all(len(g) <= 3 for g in groups) else None
 
 
@@ -224,8 +249,11 @@ def spans(text: str | None) -> list[tuple[str, int, int, bool]]:
         return []
     base = base_spans(text)
     out = {(k, a, b): True for k, a, b in base}
+    of_kind = {kind: [(a, b) for k, a, b in base if k == kind] for kind in KINDS}
     for kind, a, b in disguised_spans(text):
-        if not any(k == kind and x <= a and b <= y for k, x, y in base):
+        # base spans of a kind don't overlap, so only the last one that begins no later may cover this one
+        i = bisect.bisect_right(of_kind[kind], a, key=lambda s: s[0])
+        if not i or of_kind[kind][i - 1][1] < b:
             out.setdefault((kind, a, b), False)
     return sorted(((k, a, b, base) for (k, a, b), base in out.items()), key=lambda s: (KINDS.index(s[0]), s[1], s[2]))
 

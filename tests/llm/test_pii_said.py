@@ -80,3 +80,26 @@ def test_clean_text_stays(text):
 
 def test_long_s_in_a_digit_word():
     assert ("phone", "plus ſeven one two three four five ſix one two") in found("call plus ſeven one two three four five ſix one two now")
+
+
+def test_other_languages():
+    for said in ("jan punkt doe ät beispiel punkt de", "marie point curie arobase exemple point fr", "ana arroba ejemplo punto es", "jan (klammeraffe) beispiel (punkt) de"):
+        text = f"a b {said}, c"
+        assert [(k, text[a:b]) for k, a, b, base in pii.spans(text) if not base] == [("email", said)], said
+    for said in ("eins neun zwei punkt eins sechs acht punkt null punkt eins", "un neuf deux point un six huit point zéro point un"):
+        assert [(k, base) for k, _, _, base in pii.spans(f"x, {said}.")] == [("ip", False)], said
+    assert not pii.spans("le point un deux et un point de vue, dos o tres puntos, der Punkt eins und zwei")
+
+
+def test_many_spans_of_both_kinds_take_linear_time():
+    import time
+
+    def seconds(n):
+        text = "a@b.example c at d dot example " * n
+        began = time.process_time()
+        found = pii.spans(text)
+        assert sum(base for *_, base in found) == n and sum(not base for *_, base in found) == n
+        return time.process_time() - began
+
+    seconds(100)
+    assert seconds(8000) < 12 * max(seconds(2000), 0.02)
