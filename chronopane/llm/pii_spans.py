@@ -45,7 +45,8 @@ SPELLED = {
     "cero": "0", "uno": "1", "dos": "2", "tres": "3", "cuatro": "4", "cinco": "5", "seis": "6", "siete": "7", "ocho": "8", "nueve": "9",
 }
 #: The signs' names in English, German, French and Spanish.
-AT, DOT, PLUS = "(?:at|ät|klammeraffe|arobase|arroba)", "(?:dot|punkt|point|punto)", r"(?:plus|más)"
+DOT_NAMES = ("dot", "punkt", "point", "punto")
+AT, DOT, PLUS = "(?:at|ät|klammeraffe|arobase|arroba)", "(?:" + "|".join(DOT_NAMES) + ")", "(?:plus|más)"
 
 #: Last labels of names with a written-out dot.
 LAST_LABELS = ("com", "org", "net", "edu", "gov", "info", "biz", "io", "co", "dev", "app", "ai", "me", "eu", "uk", "de", "fr", "es", "it", "nl", "ch", "at", "us", "ca", "au", "jp", "in", "br")
@@ -165,11 +166,43 @@ def spoken(pattern: str) -> re.Pattern:
     return re.compile("(?i)" + pattern)
 
 
-#: Every text in which one of the rules below may fire has one of these; more texts than those may.
-WORDED = spoken(
-    r"[\(\[{<]\s?(?:AT|@|DOT|\.)\s?[\)\]}>]|(?<=[A-Za-z0-9])[ _]DOT[ _]|[ _]AT[ _][A-Za-z0-9-]+(?:[ _]DOT[ _]|\.)[A-Za-z0-9-]|\bPLUS\s+[0-9]"
-    r"|DIGIT(?:[\s_-]{0,2}|\.)(?:DIGIT|[0-9])|[0-9](?:[\s_-]{0,2}|\.)DIGIT|\s@\s|[A-Za-z0-9]\s@|@\s[A-Za-z0-9-]"
-)
+def branches(words) -> str:
+    """A pattern for any of some words, shared first letters tried once."""
+    by = {}
+    for w in sorted(words):
+        by.setdefault(w[0], []).append(w[1:])
+    return "(?:" + "|".join(re.escape(c) + ("(?:" + "|".join(sorted(rest, key=len, reverse=True)) + ")" if len(rest) > 1 else rest[0]) for c, rest in by.items()) + ")"
+
+
+#: On lower-case text and each with a first character that most places don't have, so that most texts are passed by
+#: quickly: brackets, a written-out at or dot, a sign between blanks, and numbers in which words for digits stand.
+GATE_BRACKET = re.compile(rf"[\(\[{{<]\s?(?:{AT}|@|{DOT}|\.)\s?[\)\]}}>]")
+GATE_DOT = re.compile(rf"[ _]{DOT}[ _]")
+GATE_AT = re.compile(rf"[ _]{AT}[ _][a-z0-9-]+\.[a-z0-9-]")
+GATE_SIGN = re.compile(r"\s@|@\s")
+GATE_PLUS = re.compile(rf"{PLUS}\s+[0-9]")
+GATE_WORD = re.compile(rf"[^a-z]{branches(SPELLED)}(?:(?:[\s_-]{{0,2}}|\.)(?:{branches(SPELLED)}|[0-9])){{2}}")
+GATE_NUMBER = re.compile(rf"[0-9](?:[\s_-]{{0,2}}|\.){branches(SPELLED)}")
+#: Letters that count as ASCII ones in patterns that ignore case, but not on lower-case text.
+ODD_CASES = re.compile("[İıſK]")
+
+
+def worded(text: str) -> bool:
+    """Whether one of the rules below may fire; more texts than those may pass."""
+    if not text.isascii() and ODD_CASES.search(text):
+        return True
+    low = text.lower()
+    return bool(
+        GATE_BRACKET.search(low)
+        or (any(w in low for w in DOT_NAMES) and GATE_DOT.search(low))
+        or GATE_AT.search(low)
+        or ("@" in low and GATE_SIGN.search(low))
+        or GATE_PLUS.search(low)
+        or GATE_NUMBER.search(low)
+        or GATE_WORD.search("\n" + low)
+    )
+
+
 BRACKETED_AT = spoken(r"(?<=[A-Za-z0-9])\s?[\(\[{<]\s?(?:AT|@)\s?[\)\]}>]\s?(?=[A-Za-z0-9])")
 BRACKETED_DOT = spoken(r"(?<=[A-Za-z0-9])\s?[\(\[{<]\s?(?:DOT|\.)\s?[\)\]}>]\s?(?=[A-Za-z0-9])")
 WORD_DOT = spoken(r"(?<=[A-Za-z0-9])[ _]DOT[ _](?=[A-Za-z0-9])")
@@ -218,19 +251,20 @@ def octets_said(m: re.Match) -> str | None:
 def disguised_spans(text: str) -> list[tuple[str, int, int]]:
     """Spans on the rewritten text in which a disguise took part, in source offsets."""
     folds = not text.isascii() and FOLDS.search(text)
-    if not folds and not WORDED.search(text):
+    if not folds and not worded(text):
         return []
     tape = Tape(text)
     if folds:
         tape.rewrite(BEYOND, lambda m: fold(m[0]))
-    tape.rewrite(BRACKETED_AT, lambda m: "@")
-    tape.rewrite(BRACKETED_DOT, lambda m: ".")
-    tape.rewrite(OCTETS_SAID, octets_said)
-    tape.rewrite(DIGIT_RUN, digits_said)
-    if SAID.search(tape.text):
-        # a written-out sign is one only inside an address or between numbers
-        tape.rewrite(ADDRESS_SAID, address_said)
-        tape.rewrite(NUMBERS_SAID, lambda m: WORD_DOT.sub(".", m[0]))
+    if not folds or worded(tape.text):
+        tape.rewrite(BRACKETED_AT, lambda m: "@")
+        tape.rewrite(BRACKETED_DOT, lambda m: ".")
+        tape.rewrite(OCTETS_SAID, octets_said)
+        tape.rewrite(DIGIT_RUN, digits_said)
+        if SAID.search(tape.text):
+            # a written-out sign is one only inside an address or between numbers
+            tape.rewrite(ADDRESS_SAID, address_said)
+            tape.rewrite(NUMBERS_SAID, lambda m: WORD_DOT.sub(".", m[0]))
     if "@" in tape.text:
         tape.rewrite(SPACED_AT, lambda m: "@" if len(m[0]) > 1 else None)
     out = []
