@@ -16,7 +16,11 @@ from .workloads import ARR, DAY, HOUR, fixed_sql
 
 def shared_folder(spark) -> str:
     """A new folder that all machines see (the cluster's checkpoint folder; a temporary one on a single machine)."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or "file://" + tempfile.mkdtemp(prefix="streams-")
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not base:
+        if not spark.sparkContext.master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        base = "file://" + tempfile.mkdtemp(prefix="streams-")
     return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
 
 
@@ -97,20 +101,8 @@ def s_stream_join(spark, sf_dir):
     return microbatch.run(relops.stream_join(a, b, cond, "t1", "t2", "4 days").select("click", "purchase"), folder, "append").select("click", "purchase")
 
 
-@query(f"WITH {ARR} SELECT event_id, cents FROM arr WHERE event_id % 50 <> 0")
-def s_dedup(spark, sf_dir):
-    """Elements delivered twice, kept once within the watermark."""
-    from .baselines import lossy
-
-    folder = shared_folder(spark)
-    io.replay(lossy(io.events(spark, sf_dir), 50, 3), "8 days", folder)
-    stream = microbatch.stamped(io.file_stream(spark, f"{folder}/rounds", microbatch.ELEMENTS))
-    once = stream.withWatermark("ts", "4 days").dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "cents")
-    return microbatch.run(once, folder, "append").select("event_id", "cents")
-
-
 @query(f"WITH {ARR} SELECT event_id, cents FROM arr")
-def s_dedup_whole(spark, sf_dir):
+def s_dedup(spark, sf_dir):
     """All elements, of which some were delivered twice, kept once within a watermark that holds back for the latest arrival."""
     from .baselines import repeated
 

@@ -18,12 +18,12 @@ def planted(spark, tmp_path_factory):
 
 @pytest.mark.parametrize("how, ids", [("left", range(0, 20)), ("right", range(12, 32)), ("full", range(0, 32))])
 def test_outer_joins_keep_all_ids(spark, planted, how, ids):
-    got = QUERIES[f"op_join_{how}_whole"](spark, planted).collect()
+    got = QUERIES[f"op_join_{how}"](spark, planted).collect()
     want = [(i if i < 20 else None, i if i >= 12 else None, i % 2 if i >= 12 else None) for i in ids]
     assert sorted(((r["left_id"], r["right_id"], r["quality"]) for r in got), key=str) == sorted(want, key=str)
 
 
-@pytest.mark.parametrize("name", ["op_dedup_whole", "s_dedup_whole"])
+@pytest.mark.parametrize("name", ["op_dedup", "s_dedup"])
 def test_dedup_drops_no_event(spark, sf, name):
     got = [r["event_id"] for r in QUERIES[name](spark, sf).collect()]
     want = [r["event_id"] for r in spark.read.parquet(f"{sf}/events.parquet").select("event_id").collect()]
@@ -31,7 +31,7 @@ def test_dedup_drops_no_event(spark, sf, name):
 
 
 def test_scan_and_filter_read_all_ids(spark, sf):
-    got = {r["event_id"] for r in QUERIES["op_scan_whole"](spark, sf).collect()}
+    got = {r["event_id"] for r in QUERIES["op_scan"](spark, sf).collect()}
     assert got == {r["event_id"] for r in spark.read.parquet(f"{sf}/events.parquet").where("event_type = 'purchase'").collect()}
     assert any(k < 500 for k in got)
-    assert any(r["o_orderkey"] % 7 == 3 for r in QUERIES["op_filter_whole"](spark, sf).collect())
+    assert any(r["o_orderkey"] % 7 == 3 for r in QUERIES["op_filter"](spark, sf).collect())
