@@ -24,6 +24,8 @@ class Combiner:
     partial: tuple[tuple[str, Callable[[], Column], Callable[[Column], Column], Callable[[Column], Column]], ...]
     finish: Callable[[dict[str, Column]], Column]
     inverse: bool = False
+    #: What a sum or count is of: a column's name, or ``count``.
+    of: str | None = None
 
     def parts(self) -> list[str]:
         return [f"{self.name}__{p}" for p, *_ in self.partial]
@@ -48,16 +50,16 @@ def _same(c: Column) -> Column:
     return c
 
 
-def _one(name: str, aggregate: Callable[[], Column], merge: Callable[[Column], Column], finish=_same, inverse=False, after=_same) -> Combiner:
-    return Combiner(name, (("v", aggregate, merge, after),), lambda p: finish(p["v"]), inverse)
+def _one(name: str, aggregate: Callable[[], Column], merge: Callable[[Column], Column], finish=_same, inverse=False, after=_same, of=None) -> Combiner:
+    return Combiner(name, (("v", aggregate, merge, after),), lambda p: finish(p["v"]), inverse, of)
 
 
 def sum_(column: str, name: str = "total") -> Combiner:
-    return _one(name, lambda: F.sum(column), F.sum, inverse=True)
+    return _one(name, lambda: F.sum(column), F.sum, inverse=True, of=column if isinstance(column, str) else None)
 
 
 def count_(name: str = "n") -> Combiner:
-    return _one(name, lambda: F.count(F.lit(1)), F.sum, inverse=True)
+    return _one(name, lambda: F.count(F.lit(1)), F.sum, inverse=True, of="count")
 
 
 def min_(column: str, name: str = "least") -> Combiner:

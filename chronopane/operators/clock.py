@@ -1,9 +1,13 @@
 """Time domains and progress: when the watermark passes an instant of event time.
 
 An estimator gives ``pass_times(elements, ends)``: one row per end (``win_end``, ``pass_time``). A
-threshold estimator is a step function of what has arrived; elements are first reduced to one row
-per bucket of event time (a partial aggregate), the few buckets are scanned in order, and ends are
-looked up in the bucket that they fall in. Nothing sorts all elements in one place.
+threshold estimator is a step function of what has arrived. Where all ends lie on a grid (``grid``: the
+grain and origin of an aligned strategy) elements are reduced to one row per cell of the grid, by
+a partial aggregate, and only cells and ends are scanned in order: no element is shuffled or
+sorted. Ends off any grid (sessions) also meet the elements of the bucket that they fall in, a bucket in a task.
+
+Quantiles are found by histograms of ever finer buckets, each inside the one bucket before it that
+holds the rank, and are exact in the last.
 """
 
 from __future__ import annotations
@@ -21,7 +25,7 @@ HOUR = 3_600_000_000
 class Watermark:
     """When the watermark reaches an end. Null: never."""
 
-    def pass_times(self, elements: DataFrame, ends: DataFrame) -> DataFrame:
+    def pass_times(self, elements: DataFrame, ends: DataFrame, grid: tuple[int, int] | None = None) -> DataFrame:
         raise NotImplementedError
 
 
@@ -33,25 +37,30 @@ def _ends(ends: DataFrame) -> DataFrame:
 class Ideal(Watermark):
     """No skew: the watermark is the clock."""
 
-    def pass_times(self, elements, ends):
+    def pass_times(self, elements, ends, grid=None):
         return _ends(ends).withColumn("pass_time", F.col("win_end"))
 
 
-def threshold_pass(elements: DataFrame, ends: DataFrame, reach: Column, bucket: int = HOUR) -> DataFrame:
+def threshold_pass(elements: DataFrame, ends: DataFrame, reach: Column, grid: tuple[int, int] | None = None, bucket: int = HOUR) -> DataFrame:
     """First arrival of an element whose ``reach`` is at or above an end."""
     e = elements.select(reach.alias("x"), F.col("arrival_time").alias("a")).where("x is not null")
-    by_bucket = e.groupBy(floor_to(F.col("x"), bucket).alias("b")).agg(F.min("a").alias("least"))
-    # one row per bucket of event time
-    later = by_bucket.withColumn("later", F.min("least").over(Window.orderBy(F.col("b").desc()).rowsBetween(Window.unboundedPreceding, -1)))
+    none = F.lit(None).cast("long")
+    if grid is not None:
+        # an end is the start of a cell, so the cell's elements reach it; one row per cell or end is put in order
+        cells = e.groupBy(floor_to(F.col("x"), *grid).alias("x")).agg(F.min("a").alias("a"))
+        rows = cells.withColumn("is_end", F.lit(0)).unionByName(_ends(ends).select(F.col("win_end").alias("x"), none.alias("a"), F.lit(1).alias("is_end")))
+        down = Window.orderBy(F.col("x").desc()).rangeBetween(Window.unboundedPreceding, 0)
+        return rows.withColumn("pass_time", F.min("a").over(down)).where("is_end = 1").select(F.col("x").alias("win_end"), "pass_time")
     marks = _ends(ends).withColumn("b", floor_to(F.col("win_end"), bucket))
-    rows = marks.select("b", F.col("win_end").alias("x"), F.lit(None).cast("long").alias("a"), F.lit(1).alias("is_end")).unionByName(e.join(marks.select("b").distinct(), floor_to(F.col("x"), bucket) == F.col("b"), "left_semi").select(floor_to(F.col("x"), bucket).alias("b"), "x", "a", F.lit(0).alias("is_end")))
+    # one row per bucket of event time, also for those in which there are ends only
+    own = e.groupBy(floor_to(F.col("x"), bucket).alias("b")).agg(F.min("a").alias("least")).unionByName(marks.select("b", none.alias("least")))
+    steps = own.groupBy("b").agg(F.min("least").alias("least"))
+    steps = steps.withColumn("later", F.min("least").over(Window.orderBy(F.col("b").desc()).rowsBetween(Window.unboundedPreceding, -1))).select("b", "later")
+    near = e.withColumn("b", floor_to(F.col("x"), bucket)).join(marks.select("b").distinct(), "b", "left_semi").select("b", "x", "a", F.lit(0).alias("is_end"))
+    rows = near.unionByName(marks.select("b", F.col("win_end").alias("x"), none.alias("a"), F.lit(1).alias("is_end")))
     inside = Window.partitionBy("b").orderBy(F.col("x").desc()).rangeBetween(Window.unboundedPreceding, 0)
     found = rows.withColumn("inside", F.min("a").over(inside)).where("is_end = 1").select("b", F.col("x").alias("win_end"), "inside")
-    # the buckets after an end's own: those of the next bucket that has elements
-    steps = later.select("b", "least", "later")
-    known = found.join(steps, "b", "left")
-    beyond = known.where("least is null").select("win_end", "b").join(steps.select(F.col("b").alias("nb"), F.least("least", F.coalesce("later", "least")).alias("m")), F.col("nb") > F.col("b")).groupBy("win_end").agg(F.min("m").alias("beyond"))
-    return known.join(beyond, "win_end", "left").select("win_end", F.least("inside", "later", "beyond").alias("pass_time"))
+    return found.join(steps, "b").select("win_end", F.least("inside", "later").alias("pass_time"))
 
 
 @dataclass(frozen=True)
@@ -60,8 +69,8 @@ class BoundedDelay(Watermark):
 
     delay: int | str
 
-    def pass_times(self, elements, ends):
-        return threshold_pass(elements, ends, F.col("event_time") - micros(self.delay))
+    def pass_times(self, elements, ends, grid=None):
+        return threshold_pass(elements, ends, F.col("event_time") - micros(self.delay), grid)
 
 
 @dataclass(frozen=True)
@@ -70,21 +79,47 @@ class Punctuated(Watermark):
 
     is_marker: Column
 
-    def pass_times(self, elements, ends):
-        return threshold_pass(elements.where(self.is_marker), ends, F.col("event_time"))
+    def pass_times(self, elements, ends, grid=None):
+        return threshold_pass(elements.where(self.is_marker), ends, F.col("event_time"), grid)
 
 
 @dataclass(frozen=True)
 class Perfect(Watermark):
     """The source knows what is in flight: the last arrival of an element before the end."""
 
-    def pass_times(self, elements, ends):
+    def pass_times(self, elements, ends, grid=None):
         e = elements.select((-F.col("event_time") - 1).alias("event_time"), (-F.col("arrival_time")).alias("arrival_time"))
         flipped = _ends(ends).select((-F.col("win_end")).alias("win_end"))
-        out = threshold_pass(e, flipped, F.col("event_time"))
+        out = threshold_pass(e, flipped, F.col("event_time"), grid and (grid[0], -grid[1]))
         return out.select((-F.col("win_end")).alias("win_end"), (-F.col("pass_time")).alias("pass_time"))
 
 
+#: Widths of the buckets in which a rank is looked for, one after the other.
+FINER = (HOUR, 1_000_000, 1)
+
+
+def grouped_rank(e: DataFrame, by: list[str], q: float, value: str = "arrival_time") -> DataFrame:
+    """The discrete ``q``-quantile of ``value`` for each group, exact: ``by`` and ``value``.
+
+    Each round counts elements by bucket, with partial aggregates, and keeps the bucket that holds the
+    rank; the next round looks at that bucket's elements only. Groups without a value are left out.
+    """
+    e = e.where(F.col(value).isNotNull())
+    found = None
+    for width in FINER:
+        near = e.withColumn("__b", floor_to(F.col(value), width))
+        if found is not None:
+            near = near.withColumn("__wide", floor_to(F.col(value), wider)).join(found, [*by, "__wide"])
+        counts = near.groupBy(*by, "__b", *([] if found is None else ["__need"])).agg(F.count(F.lit(1)).alias("__n"))
+        order = Window.partitionBy(*by).orderBy("__b")
+        counts = counts.withColumn("__upto", F.sum("__n").over(order))
+        if found is None:
+            counts = counts.withColumn("__need", F.greatest(F.ceil(F.lit(q) * F.sum("__n").over(Window.partitionBy(*by)) - 1e-9), F.lit(1)))
+        hit = counts.where("__upto >= __need and __upto - __n < __need")
+        found, wider = hit.select(*by, F.col("__b").alias("__wide"), (F.col("__need") - F.col("__upto") + F.col("__n")).alias("__need")), width
+    return found.select(*by, F.col("__wide").alias(value))
+
+
 def prefix_pass(elements: DataFrame, ends: DataFrame, q: float, bucket: int = HOUR) -> DataFrame:
     """The discrete ``q``-quantile of the arrivals of all elements before an end.
 
@@ -111,17 +146,17 @@ class Percentile(Watermark):
     q: float
     scope: str = "window"
 
-    def pass_times(self, elements, ends):
+    def pass_times(self, elements, ends, grid=None):
         if self.scope == "prefix":
             return prefix_pass(elements, ends, self.q)
-        return elements.where("win_end is not null").groupBy("win_end").agg(F.expr(f"percentile_disc({self.q}) WITHIN GROUP (ORDER BY arrival_time)").cast("long").alias("pass_time"))
+        return grouped_rank(elements.where("win_end is not null").select("win_end", "arrival_time"), ["win_end"], self.q).withColumnRenamed("arrival_time", "pass_time")
 
 
 @dataclass(frozen=True)
 class BatchEnd(Watermark):
     """Held back until the input ends, then past everything."""
 
-    def pass_times(self, elements, ends):
+    def pass_times(self, elements, ends, grid=None):
         end = elements.agg(F.max("arrival_time").alias("pass_time"))
         return _ends(ends).crossJoin(end)  # one row
 
@@ -132,7 +167,7 @@ class MicroBatchRounds(Watermark):
 
     period: int | str
 
-    def pass_times(self, elements, ends):
+    def pass_times(self, elements, ends, grid=None):
         return _ends(ends).withColumn("pass_time", F.lit(None).cast("long"))
 
 
@@ -142,7 +177,7 @@ class Trace(Watermark):
 
     steps: tuple[tuple[int, int], ...]
 
-    def pass_times(self, elements, ends):
+    def pass_times(self, elements, ends, grid=None):
         spark = ends.sparkSession
         s = spark.createDataFrame(list(self.steps), "proc_time long, wm long")
         return _ends(ends).join(F.broadcast(s), F.col("wm") >= F.col("win_end"), "left").groupBy("win_end").agg(F.min("proc_time").alias("pass_time"))
@@ -187,9 +222,12 @@ def propagated(passes: DataFrame, open_results: DataFrame) -> DataFrame:
     ``open_results``: ``event_time`` and ``fire_time`` of results; before it fires a result holds the
     output back to its own stamp. The pass of an end is so the latest firing of results stamped before it.
     """
-    held = open_results.select(F.col("event_time").alias("stamp"), "fire_time")
-    p = passes.alias("p").join(held.groupBy("stamp").agg(F.max("fire_time").alias("f")), F.col("stamp") < F.col("win_end"), "left")
-    return p.groupBy("win_end", "pass_time").agg(F.max("f").alias("f")).select("win_end", F.greatest("pass_time", "f").alias("pass_time"))
+    held = open_results.groupBy(F.col("event_time").alias("x")).agg(F.max("fire_time").alias("f"))
+    none = F.lit(None).cast("long")
+    rows = held.select("x", "f", none.alias("pass_time"), F.lit(0).alias("is_end")).unionByName(passes.select(F.col("win_end").alias("x"), none.alias("f"), "pass_time", F.lit(1).alias("is_end")))
+    # one row per stamp or end; stamps before an end hold it back
+    before = Window.orderBy("x").rangeBetween(Window.unboundedPreceding, -1)
+    return rows.withColumn("__held", F.max("f").over(before)).where("is_end = 1").select(F.col("x").alias("win_end"), F.greatest("pass_time", "__held").alias("pass_time"))
 
 
 def next_boundary(a: Column, period: int | str, phase: int = 0) -> Column:

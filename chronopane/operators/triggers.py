@@ -141,8 +141,14 @@ class OnPunctuation(Trigger):
     is_marker: Callable[[], Column]
 
     def next_fire(self, a, ctx):
-        ahead = ctx.arrivals().rowsBetween(0, Window.unboundedFollowing)
-        return F.min(F.when(self.is_marker(), F.col("arrival_time"))).over(ahead)
+        marks = F.when(self.is_marker(), F.col("arrival_time"))
+        if not ctx.repeated:
+            first = F.min(marks).over(ctx.group())
+            return F.when(a <= first, first)
+        return F.min(marks).over(ctx.arrivals().rowsBetween(0, Window.unboundedFollowing))
+
+    def end(self, ctx):
+        return F.min(F.when(self.is_marker(), F.col("arrival_time"))).over(ctx.group())
 
 
 @dataclass(frozen=True)
@@ -152,7 +158,11 @@ class OnSignal(Trigger):
     signals: tuple[int, ...]
 
     def next_fire(self, a, ctx):
-        return F.element_at(F.filter(F.array(*map(F.lit, sorted(self.signals))), lambda s: s >= a), 1) if len(self.signals) == 0 else F.array_min(F.filter(F.array(*map(F.lit, sorted(self.signals))), lambda s: s >= a))
+        if not self.signals:
+            return F.lit(None).cast("long")
+        if not ctx.repeated:
+            return self.once(a, ctx)
+        return F.array_min(F.filter(F.array(*map(F.lit, sorted(self.signals))), lambda s: s >= a))
 
 
 @dataclass(frozen=True)
@@ -162,7 +172,9 @@ class AnyOf(Trigger):
     parts: tuple[Trigger, ...]
 
     def next_fire(self, a, ctx):
-        return F.least(*[p.next_fire(a, ctx) for p in self.parts]) if len(self.parts) > 1 else self.parts[0].next_fire(a, ctx)
+        if len(self.parts) == 1:
+            return self.parts[0].next_fire(a, ctx)
+        return F.least(*[p.next_fire(a, ctx) for p in self.parts]) if ctx.repeated else self.once(a, ctx)
 
     def end(self, ctx):
         return F.least(*[p.end(ctx) for p in self.parts])
@@ -175,6 +187,8 @@ class AllOf(Trigger):
     parts: tuple[Trigger, ...]
 
     def next_fire(self, a, ctx):
+        if not ctx.repeated:
+            return self.once(a, ctx)
         all_ = [p.next_fire(a, ctx) for p in self.parts]
         none = all_[0].isNull()
         for x in all_[1:]:
@@ -182,7 +196,11 @@ class AllOf(Trigger):
         return F.when(~none, F.greatest(*all_))
 
     def end(self, ctx):
-        return F.greatest(*[p.end(ctx) for p in self.parts])
+        ends = [p.end(ctx) for p in self.parts]
+        known = ends[0].isNotNull()
+        for x in ends[1:]:
+            known = known & x.isNotNull()
+        return F.when(known, F.greatest(*ends))
 
 
 @dataclass(frozen=True)
