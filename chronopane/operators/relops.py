@@ -50,7 +50,14 @@ def window_join(left: DataFrame, right: DataFrame, on: list[str], how: str = "in
 
 
 def stream_join(left: DataFrame, right: DataFrame, condition: Column, left_time: str, right_time: str, delay: str, how: str = "inner") -> DataFrame:
-    """Two streams (timestamps), each with its watermark; the condition must bound time, so that state can go."""
+    """Two streams (timestamps), each with its watermark; the condition must bound time, so that state can go.
+
+    An outer join tells that a row has no partner when the watermark rules one out, so its condition must name both times.
+    """
+    if how not in ("inner", "cross"):
+        text = str(condition)
+        if left_time not in text or right_time not in text:
+            raise ValueError(f"a {how} join without end needs a bound between {left_time} and {right_time}")
     return left.withWatermark(left_time, delay).join(right.withWatermark(right_time, delay), condition, how)
 
 

@@ -16,6 +16,7 @@ from ..operators.clock import BatchEnd, MicroBatchRounds, Watermark, grouped_ran
 from ..operators.machines import Machine, is_column, plain, with_machine
 from ..operators.triggers import AfterCount, AllOf, AnyOf, AtWatermark, Automaton, Every, InSequence, Repeat, RepeatUntil, Trigger, with_automaton, with_fire
 from ..operators.windows import GlobalWindow, Sessions, Strategy
+from .engines import on_stream
 from .islands import session_panes
 
 
@@ -80,6 +81,7 @@ def windowed_panes(
     order: tuple[str, ...] = ("event_id",),
     value: str = "cents",
     unbounded: bool = False,
+    engine: str = "bounded",
 ) -> DataFrame:
     """All panes that the pipeline emits.
 
@@ -88,15 +90,21 @@ def windowed_panes(
     ``event_time``, the stamp of the result (the window's end). ``order`` breaks ties of arrival.
     Elements that arrive after the watermark has passed their window's end by ``allowed_lateness``
     are dropped, as their window's state would be gone.
+
+    ``engine``: ``bounded`` replays a finite input by its arrival times. ``microbatch`` and ``stateful`` take a
+    stream and give one, on Spark's own streaming aggregates or on state and timers; there the
+    rounds of the stream are processing time, so panes carry no ``fire_time``.
     """
     validate_unbounded(unbounded or df.isStreaming, strategy, trigger)
+    if engine != "bounded":
+        return on_stream(df, keys, strategy, trigger, mode, aggs, watermark, allowed_lateness, value, engine)
     if strategy.merging:
         return merging_panes(df, keys, strategy, trigger, mode, aggs, watermark, allowed_lateness, order, value)
     by = [*keys, "win_start", "win_end"]
     e = with_pass(strategy.assign(df), df, strategy, watermark)
     if allowed_lateness is not None and watermark is not None:
         late = micros(allowed_lateness)
-        gone = watermark.pass_times(df, e.select((F.col("win_end") + late).alias("win_end"))).select((F.col("win_end") - late).alias("win_end"), F.col("pass_time").alias("__gone"))
+        gone = watermark.pass_times(df, e.select((F.col("win_end") + late).alias("win_end")), (strategy.grain, strategy.origin + late) if strategy.aligned and strategy.grain > 1 else None).select((F.col("win_end") - late).alias("win_end"), F.col("pass_time").alias("__gone"))
         e = e.join(gone, "win_end", "left").where(F.col("__gone").isNull() | (F.col("arrival_time") <= F.col("__gone"))).drop("__gone")
     arrival = ["arrival_time", *order]
     if isinstance(trigger, Automaton):

@@ -36,7 +36,7 @@ def rate(spark: SparkSession, rows_per_second: int, start_micros: int = 0) -> Da
     return spark.readStream.format("rate-micro-batch").option("rowsPerBatch", rows_per_second).option("startTimestamp", start_micros // 1000).load()
 
 
-def file_stream(spark: SparkSession, path: str, schema: str, per_round: int = 1) -> DataFrame:
+def file_stream(spark: SparkSession, path: str, schema, per_round: int = 1) -> DataFrame:
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", per_round).parquet(path)
 
 
@@ -82,11 +82,12 @@ def replay(df: DataFrame, period, out: str, arrival: str = "arrival_time") -> Da
     fs = hadoop.Path(out).getFileSystem(conf)
     fs.mkdirs(hadoop.Path(f"{out}/rounds"))
     listed = sorted((int(s.getPath().getName().split("=")[1]), s.getPath()) for s in fs.listStatus(hadoop.Path(stage)) if "=" in s.getPath().getName())
-    stamp = 1_600_000_000_000
+    stamp, files = 1_600_000_000_000, 0
     for k, (r, folder) in enumerate(listed):
         for j, s in enumerate(x for x in fs.listStatus(folder) if x.getPath().getName().endswith(".parquet")):
             to = hadoop.Path(f"{out}/rounds/{k:06d}-{j}.parquet")
             fs.rename(s.getPath(), to)
-            fs.setTimes(to, stamp + 1000 * (100 * k + j), -1)
+            fs.setTimes(to, stamp + 1000 * files, -1)
+            files += 1
     fs.delete(hadoop.Path(stage), True)
     return spark.createDataFrame([(r,) for r, _ in listed], "round long")

@@ -3,85 +3,136 @@
 Spark's watermark serves as the horizon for collecting state: it trails the latest event time by
 ``lateness``, which must cover all elements that are to count. The watermark of the model trails
 by the shorter ``delay`` and so passes an end E when Spark's passes E - (lateness - delay); timers
-are set there. Each micro-batch is a round: the trigger ``round`` emits each changed window at its
-end, ``watermark`` emits a window when the model's watermark passes, and anew in each later round
-that brings it late elements. State per key is one small row for each open window.
+are set there, and at E itself, where a window's state goes: what could still change it would be
+behind Spark's watermark. Each micro-batch is a round: the trigger ``round`` emits each changed
+window at its end, ``watermark`` emits a window when the model's watermark passes, and anew in each
+later round that brings it late elements. A window keeps one small row, with copies of what was
+emitted for it or for the sessions that it absorbed and hasn't been taken back.
 """
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
+from pyspark.sql.types import StructType
 
 from ..functions.micros import micros
 from ..operators.refine import DISCARDING, RETRACTING
 
-PANES = "key string, win_start long, win_end long, timing string, sign int, n long, total long"
+PANES = "win_start long, win_end long, timing string, sign integer, seq integer, n long, total long"
+WINDOW = "win_end long, n long, total long, passed boolean, changed boolean, shown string"
 ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 PROVIDER = "spark.sql.streaming.stateStore.providerClass"
 
 
+def up_ms(t: int) -> int:
+    return -(-t // 1000)
+
+
 class PaneProcessor(StatefulProcessor):
-    """Fixed windows of a key: counts and sums, what of them has been emitted, and whether the watermark has passed."""
+    """Windows of a key, fixed (``size``) or sessions (``gap``): counts and sums, and what of them has been emitted."""
 
-    def __init__(self, size: int, trigger: str, mode: str, delay: int, lateness: int):
-        self.size, self.trigger, self.mode, self.ahead = size, trigger, mode, lateness - delay
+    def __init__(self, keys: list[str], size: int, merging: bool, trigger: str, mode: str, delay: int, lateness: int, value: str = "cents"):
+        self.keys, self.size, self.merging, self.trigger, self.mode, self.ahead, self.value = keys, size, merging, trigger, mode, lateness - delay, value
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.handle = handle
-        self.windows = handle.getMapState("windows", "win_start long", "n long, total long, shown_n long, shown_total long, passed boolean")
+        self.windows = handle.getMapState("windows", "win_start long", WINDOW)
 
-    def pane(self, key, start: int, w: tuple, timing: str) -> Iterator[Row]:
-        n, total, sn, st, _ = w
-        row = lambda sign, a, b: Row(key=str(key[0]), win_start=start, win_end=start + self.size, timing=timing, sign=sign, n=a, total=b)
-        if self.mode == RETRACTING and sn:
-            yield row(-1, sn, st)
-        if self.mode == DISCARDING:
-            yield row(1, n - sn, total - st)
-        else:
-            yield row(1, n, total)
+    def live(self) -> dict[int, list]:
+        return {k[0]: [*list(v)[:5], json.loads(v[5])] for k, v in list(self.windows.iterator())}
 
-    def shown(self, start: int, w: tuple, passed: bool) -> None:
-        self.windows.updateValue((start,), (w[0], w[1], w[0], w[1], passed))
+    def keep(self, start: int, w: list) -> None:
+        self.windows.updateValue((start,), (*w[:5], json.dumps(w[5])))
+
+    def emit(self, key, start: int, w: list, timing: str) -> Iterator[Row]:
+        """The rows of a pane; ``w`` then remembers that it has been emitted."""
+        end, n, total, _, _, shown = w
+
+        def row(a, b, sign, seq, m, t):
+            return Row(**dict(zip(self.keys, key)), win_start=a, win_end=b, timing=timing, sign=sign, seq=seq, n=m, total=t)
+
+        if self.mode == RETRACTING:
+            for a, b, m, t in sorted(shown):
+                yield row(a, b, -1, 0, m, t)
+        if self.mode == DISCARDING:
+            n, total = n - sum(s[2] for s in shown), total - sum(s[3] for s in shown)
+        yield row(start, end, 1, 1, n, total)
+        w[4], w[5] = False, [[start, end, w[1], w[2]]]
+
+    def timers(self, end: int, before: int | None = None) -> None:
+        if end != before:
+            self.handle.registerTimer(up_ms(end))
+            if self.trigger == "watermark":
+                self.handle.registerTimer(up_ms(end - self.ahead))
+
+    def fold(self, live: dict[int, list], t: int, v: int) -> int:
+        """Adds an element; gives the start of its window, which in a session may have absorbed others."""
+        if not self.merging:
+            start = t - t % self.size
+            w = live.setdefault(start, [start + self.size, 0, 0, False, False, []])
+            w[1], w[2], w[4] = w[1] + 1, w[2] + v, True
+            return start
+        start, new = t, [t + self.size, 1, v, False, True, []]
+        for s in [s for s, w in live.items() if s < t + self.size and t < w[0]]:
+            w = live.pop(s)
+            start, new[0] = min(start, s), max(new[0], w[0])
+            new[1], new[2], new[5] = new[1] + w[1], new[2] + w[2], new[5] + w[5]
+        live[start] = new
+        return start
 
     def handleInputRows(self, key, rows, timerValues) -> Iterator[Row]:
-        touched: dict[int, list] = {}
+        model = timerValues.getCurrentWatermarkInMs() * 1000 + self.ahead
+        live = self.live()
+        ends = {s: w[0] for s, w in live.items()}
         for r in rows:
-            start = r.event_time - r.event_time % self.size
-            if start not in touched:
-                w = self.windows.getValue((start,)) if self.windows.containsKey((start,)) else None
-                touched[start] = list(w) if w is not None else [0, 0, 0, 0, False]
-                if w is None and self.trigger == "watermark":
-                    self.handle.registerTimer((start + self.size - self.ahead) // 1000)
-            touched[start][0] += 1
-            touched[start][1] += r.cents or 0
-        for start, w in sorted(touched.items()):
-            if self.trigger == "round" or w[4]:
-                yield from self.pane(key, start, tuple(w), "LATE" if w[4] else "EARLY")
-                self.shown(start, tuple(w), w[4])
-            else:
-                self.windows.updateValue((start,), tuple(w))
+            self.fold(live, r.event_time, getattr(r, self.value) or 0)
+        for start in ends.keys() - live.keys():
+            self.windows.removeKey((start,))
+        for start, w in sorted(live.items()):
+            if not w[4] and start in ends:
+                continue
+            w[3] = w[0] <= model
+            self.timers(w[0], ends.get(start))
+            if self.trigger == "round" or w[3]:
+                yield from self.emit(key, start, w, "LATE" if w[3] else "EARLY")
+            self.keep(start, w)
 
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[Row]:
-        start = expiredTimerInfo.getExpiryTimeInMs() * 1000 + self.ahead - self.size
-        if self.windows.containsKey((start,)):
-            w = tuple(self.windows.getValue((start,)))
-            if not w[4]:
-                yield from self.pane(key, start, w, "ON_TIME")
-                self.shown(start, w, True)
+        now = expiredTimerInfo.getExpiryTimeInMs()
+        for start, w in sorted(self.live().items()):
+            if not w[3] and up_ms(w[0] - self.ahead) <= now:
+                w[3] = True
+                if w[4]:
+                    yield from self.emit(key, start, w, "ON_TIME")
+                self.keep(start, w)
+            if up_ms(w[0]) <= now:
+                self.windows.removeKey((start,))
 
     def close(self) -> None:
         pass
 
 
-def panes(stream: DataFrame, key: str, size: str, trigger: str, mode: str, delay: str = "1 hour", lateness: str = "4 days") -> DataFrame:
-    """The stream of panes of fixed windows per key; run it with ``with_rocks``."""
-    p = PaneProcessor(micros(size), trigger, mode, micros(delay), micros(lateness))
-    ts = stream.withColumn("ts", F.timestamp_micros("event_time")).withWatermark("ts", lateness)
-    return ts.groupBy(key).transformWithState(statefulProcessor=p, outputStructType=PANES, outputMode="Update", timeMode="EventTime")
+def panes(stream: DataFrame, key: str | list[str], size: str, trigger: str, mode: str, delay: str = "1 hour", lateness: str = "4 days", merging: bool = False, value: str = "cents") -> DataFrame:
+    """The stream of panes of windows per key; run it with ``with_rocks``.
+
+    ``size`` is that of fixed windows, or with ``merging`` the gap of sessions. A single key's column
+    is named ``key``; several keep their names. All keep their types, and null is a key like any other.
+    """
+    keys = [key] if isinstance(key, str) else list(key)
+    named = ["key"] if isinstance(key, str) else keys
+    schema = StructType()
+    for k, n in zip(keys, named):
+        schema = schema.add(n, stream.schema[k].dataType)
+    for f in PANES.split(", "):
+        schema = schema.add(*f.split(" "))
+    p = PaneProcessor(named, micros(size), merging, trigger, mode, micros(delay), micros(lateness), value)
+    ts = stream.withColumn("ts", F.timestamp_micros("event_time")).withWatermark("ts", f"{micros(lateness)} microseconds")
+    return ts.groupBy(*keys).transformWithState(statefulProcessor=p, outputStructType=schema, outputMode="Update", timeMode="EventTime")
 
 
 class with_rocks:

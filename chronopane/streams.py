@@ -7,11 +7,15 @@ import uuid
 
 from pyspark.sql import functions as F
 
-from .operators import refine, relops
-from .registry import query
+from .functions import combine as c
+from .functions.micros import instant
+from .operators import refine, relops, triggers, windows
+from .operators.clock import BoundedDelay
+from .plans.api import windowed_panes
+from .registry import SQL, query
 from .sources import io, sinks
 from .streaming import microbatch, stateful
-from .workloads import ARR, DAY, HOUR, fixed_sql
+from .workloads import ARR, CENTS, DAY, HOUR, SESSION, fixed_sql, log_join, revenue, sessions_sql
 
 
 def shared_folder(spark) -> str:
@@ -111,3 +115,54 @@ def s_dedup(spark, sf_dir):
     stream = microbatch.stamped(io.file_stream(spark, f"{folder}/rounds", microbatch.ELEMENTS))
     once = stream.withWatermark("ts", "4 days").dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "cents")
     return microbatch.run(once, folder, "append").select("event_id", "cents")
+
+
+@query(f"WITH {ARR}, {sessions_sql(6 * HOUR)} SELECT user_id, win_start, win_end, n, total FROM fin")
+def s_sessions_retracting(spark, sf_dir):
+    """The pipeline of ``x14_sessions_retract`` on a stream: sessions merge in state and take back what they absorb; the net is the final sessions."""
+    stream, folder = rounds(spark, sf_dir)
+    out = windowed_panes(stream, ["user_id"], windows.Sessions(SESSION), triggers.early_late("1 day"), refine.RETRACTING, CENTS, BoundedDelay("1 hour"), "4 days", engine="stateful")
+    with stateful.with_rocks(spark):
+        emitted = microbatch.run(out, folder, "update")
+    return sinks.signed(emitted, ["user_id", "win_start", "win_end"], ["n", "total"])
+
+
+@query(f"WITH {ARR}, {fixed_sql(DAY)} SELECT event_type, ws AS win_start, count(*) AS n, CAST(sum(cents) AS BIGINT) AS total, max(cents) AS most FROM w GROUP BY ALL")
+def s_engine_microbatch(spark, sf_dir):
+    """Fixed windows with partials through the one entry point, on native aggregates in update mode."""
+    stream, folder = rounds(spark, sf_dir)
+    out = windowed_panes(stream, ["event_type"], windows.Fixed("1 day"), triggers.early_late("6 hours"), refine.ACCUMULATING, [*CENTS, c.max_("cents")], BoundedDelay("1 hour"), "4 days", engine="microbatch")
+    return microbatch.upserted(microbatch.run(out, folder, "update"), ["event_type", "win_start", "win_end"]).drop("win_end")
+
+
+@query(f"WITH {ARR} SELECT user_id, count(*) AS n, CAST(sum(cents) AS BIGINT) AS total FROM arr GROUP BY 1")
+def s_batch_on_stream(spark, sf_dir):
+    """Plain batch on the streaming engine: one window over all time, nothing shown before the input ends."""
+    stream, folder = rounds(spark, sf_dir)
+    last = microbatch.run(stream.groupBy("user_id").agg(*count_sum()), folder, "complete")
+    return last.where(F.col("batch_id") == last.agg(F.max("batch_id")).first()[0]).drop("batch_id")
+
+
+@query(SQL["x17_log_join"])
+def s_log_join(spark, sf_dir):
+    """``x17_log_join`` with orders and lines as streams that come in rounds, by the same two functions."""
+    folder = shared_folder(spark)
+
+    def source(name: str, time: str):
+        table = io.load(spark, sf_dir, name)
+        io.replay(table.withColumn("at", instant(time)), "500 days", f"{folder}/{name}", "at")
+        return io.file_stream(spark, f"{folder}/{name}/rounds", table.schema)
+
+    return revenue(microbatch.run(log_join(source("orders", "o_orderdate"), source("lineitem", "l_shipdate")), folder, "append"))
+
+
+@query(f"""WITH {ARR}, a AS (SELECT user_id, event_id AS click, et AS t1 FROM arr WHERE event_type = 'click'), b AS (SELECT user_id, event_id AS purchase, et AS t2 FROM arr WHERE event_type = 'purchase'), m AS (SELECT max(et) - {4 * DAY} AS wm FROM arr)
+SELECT click, purchase FROM a LEFT JOIN b ON a.user_id = b.user_id AND t2 BETWEEN t1 AND t1 + {6 * HOUR}, m WHERE purchase IS NOT NULL OR t1 + {6 * HOUR} < (SELECT min(x) FROM (SELECT max(t1) - {4 * DAY} AS x FROM a UNION ALL SELECT max(t2) - {4 * DAY} FROM b))""")
+def s_stream_left_join(spark, sf_dir):
+    """Left outer join of two streams: a click without a purchase comes out when the watermark rules one out."""
+    stream, folder = rounds(spark, sf_dir)
+    other = io.file_stream(spark, f"{folder}/rounds", microbatch.ELEMENTS)
+    a = microbatch.stamped(stream).where("event_type = 'click'").select(F.col("user_id").alias("u1"), F.col("event_id").alias("click"), F.col("ts").alias("t1"))
+    b = microbatch.stamped(other).where("event_type = 'purchase'").select(F.col("user_id").alias("u2"), F.col("event_id").alias("purchase"), F.col("ts").alias("t2"))
+    cond = F.expr("u1 = u2 AND t2 >= t1 AND t2 <= t1 + INTERVAL 6 HOURS")
+    return microbatch.run(relops.stream_join(a, b, cond, "t1", "t2", "4 days", "left_outer").select("click", "purchase"), folder, "append").select("click", "purchase")

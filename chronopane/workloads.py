@@ -39,7 +39,7 @@ def pass_sql(delay: int = HOUR, where: str = "true") -> str:
 
 def up(x: str, size: int) -> str:
     """Next multiple of a size, for positive instants."""
-    return f"(CAST(ceil(CAST({x} AS DECIMAL(20,0)) / {size}) AS BIGINT) * {size})" if False else f"((({x}) + {size} - 1) // {size} * {size})"
+    return f"((({x}) + {size} - 1) // {size} * {size})"
 
 
 EARLY_LATE = lambda p: f"CASE WHEN pt IS NULL THEN {up('arv', p)} WHEN arv <= pt THEN least({up('arv', p)}, pt) ELSE arv END"
@@ -278,11 +278,19 @@ def x16_unpopular(spark, sf_dir):
 
 @query(f"WITH o AS (SELECT o_orderkey, epoch_us(o_orderdate) AS t FROM orders), j AS (SELECT t - t % {30 * DAY} AS win_start, CAST(round(l_extendedprice * 100) AS BIGINT) AS c FROM o JOIN lineitem ON l_orderkey = o_orderkey) SELECT win_start, count(*) AS n, CAST(sum(c) AS BIGINT) AS revenue FROM j GROUP BY 1")
 def x17_log_join(spark, sf_dir):
-    o = io.load(spark, sf_dir, "orders", ["o_orderkey", "o_orderdate"]).select("o_orderkey", instant("o_orderdate").alias("event_time"))
-    li = io.load(spark, sf_dir, "lineitem", ["l_orderkey", "l_extendedprice"])
-    lines = li.groupBy("l_orderkey").agg(F.count("*").alias("m"), F.sum(F.round(F.col("l_extendedprice") * 100).cast("long")).alias("c"))
-    j = windows.Fixed("30 days").assign(o).join(lines, F.col("o_orderkey") == F.col("l_orderkey"))
-    return j.groupBy("win_start").agg(F.sum("m").alias("n"), F.sum("c").alias("revenue"))
+    """The batch half; ``s_log_join`` runs the same two functions on streams."""
+    return revenue(log_join(io.load(spark, sf_dir, "orders"), io.load(spark, sf_dir, "lineitem")))
+
+
+def log_join(orders: DataFrame, lines: DataFrame) -> DataFrame:
+    """Lines with the windows of their orders; bounded or not."""
+    o = orders.select("o_orderkey", instant("o_orderdate").alias("event_time"))
+    li = lines.select("l_orderkey", F.round(F.col("l_extendedprice") * 100).cast("long").alias("c"))
+    return windows.Fixed("30 days").assign(o).join(li, F.col("o_orderkey") == F.col("l_orderkey")).select("win_start", "c")
+
+
+def revenue(joined: DataFrame) -> DataFrame:
+    return joined.groupBy("win_start").agg(F.count("*").alias("n"), F.sum("c").alias("revenue"))
 
 
 @query(f"""WITH {ARR}, d AS (SELECT et - et % {DAY} AS win_start, * FROM arr), t AS (SELECT win_start, CAST(sum(cents) AS BIGINT) AS truth FROM d GROUP BY 1),
