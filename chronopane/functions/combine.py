@@ -3,7 +3,8 @@
 A combiner is a set of partial aggregates (over elements), a merge for each (over partials) and a
 finish. Partials are native aggregates, so they combine on the map side, and what a window keeps is
 a few numbers in place of its elements. ``inverse`` says that partials of retracted elements can be
-taken away by their sign.
+taken away by their sign (``refine.regroup``). Exact distinct counts and ``collect_`` keep what they are
+about: all different values, or all.
 """
 
 from __future__ import annotations
@@ -98,11 +99,16 @@ def top_(column: str, k: int, name: str = "top") -> Combiner:
 
 
 def quantile_(column: str, q: float, name: str = "quantile") -> Combiner:
-    """The exact discrete quantile; a window keeps counts by value."""
+    """The exact discrete quantile; a window keeps its values, as an array."""
     pick = lambda c: F.element_at(F.sort_array(c), F.greatest(F.ceil(F.size(c) * q), F.lit(1)).cast("int"))
     return _one(name, lambda: F.collect_list(column), F.collect_list, pick, after=F.flatten)
 
 
+def sketched_quantile_(column: str, q: float, name: str = "quantile") -> Combiner:
+    """A quantile from a sketch of fixed size, for windows of any number of values."""
+    return _one(name, lambda: F.call_function("kll_sketch_agg_bigint", F.col(column)), lambda c: F.call_function("kll_merge_agg_bigint", c), lambda c: F.call_function("kll_sketch_get_quantile_bigint", c, F.lit(float(q))))
+
+
 def first_(column: str, order: str = "event_time", name: str = "first") -> Combiner:
     return _one(name, lambda: F.min(F.struct(order, column)), F.min, lambda c: c[column])
 

@@ -51,3 +51,34 @@ def net(signed: DataFrame, by: list[str], totals: list[str]) -> DataFrame:
 def counted_values(signed: DataFrame, by: list[str], value: str) -> DataFrame:
     """Signed input for results that can't be reversed (least, median, distinct): a multiset of what is left."""
     return signed.groupBy(*by, value).agg(F.sum("sign").cast("long").alias("n")).where("n <> 0")
+
+
+def regroup(signed: DataFrame, by: list[str], aggs: list[Combiner], values: list[str]) -> DataFrame:
+    """A second grouping of signed rows with any combiners, finished.
+
+    Reversible combiners are uncombined: the parts of what was taken back are subtracted from the parts
+    of what was emitted, a row of numbers per group. The others are computed over what is left of the
+    multiset of ``values``, the columns that they look at, in which each value has a count.
+    """
+    there = signed.groupBy(*by).agg(F.sum("sign").alias("__net")).where("__net <> 0").drop("__net")
+    out = there
+    back = [c for c in aggs if c.inverse]
+    if back:
+        sides = signed.groupBy(*by, "sign").agg(*[a for c in back for a in c.aggregates()])
+        parts = sides.groupBy(*by).agg(*[F.sum(F.col(p) * F.col("sign")).alias(p) for c in back for p in c.parts()])
+        out = _beside(out, parts.select(*by, *[c.result() for c in back]), by)
+    rest = [c for c in aggs if not c.inverse]
+    if rest:
+        left = signed.groupBy(*by, *values).agg(F.sum("sign").alias("__n")).where("__n > 0")
+        left = left.withColumn("__k", F.explode(F.sequence(F.lit(1).cast("long"), F.col("__n"))))
+        found = left.groupBy(*by).agg(*[a for c in rest for a in c.aggregates()])
+        out = _beside(out, found.select(*by, *[c.result() for c in rest]), by)
+    return out
+
+
+def _beside(left: DataFrame, right: DataFrame, by: list[str]) -> DataFrame:
+    """Joins on groups, null keys included."""
+    same, right = F.lit(True), right.select(*[F.col(k).alias(f"__r_{k}") for k in by], *[c for c in right.columns if c not in by])
+    for k in by:
+        same = same & F.col(k).eqNullSafe(F.col(f"__r_{k}"))
+    return left.join(right, same, "left").drop(*[f"__r_{k}" for k in by])

@@ -127,6 +127,7 @@ def merging_panes(df, keys, strategy, trigger, mode, aggs, watermark, allowed_la
         raise NotImplementedError(f"{type(strategy).__name__} can't be replayed: an element that arrives late may split what was one window; group with its final windows (group_windows)")
     if isinstance(trigger, (Automaton, Machine)) or not plain(trigger) or watermark is None:
         raise NotImplementedError("sessions take a watermark and triggers that are a function of arrival, window and watermark; counts and automata have no state for windows that merge")
+    seen = df
     if allowed_lateness is not None:
         late = strategy.gap_column() + F.lit(micros(allowed_lateness))
         marked = df.withColumn("__end", F.col("event_time") + late)
@@ -135,9 +136,9 @@ def merging_panes(df, keys, strategy, trigger, mode, aggs, watermark, allowed_la
     simple = {("n", "count"), ("total", value)}
     wanted = {(c.name, c.of) for c in aggs}
     if wanted <= simple:
-        out = session_panes(df, keys, strategy.gap, trigger, mode, watermark, value, order[0])
+        out = session_panes(df, keys, strategy.gap, trigger, mode, watermark, value, order[0], seen=seen)
         return out.drop(*[n for n, _ in simple - wanted])
-    return session_panes(df, keys, strategy.gap, trigger, mode, watermark, value, order[0], aggs=aggs)
+    return session_panes(df, keys, strategy.gap, trigger, mode, watermark, value, order[0], aggs=aggs, seen=seen)
 
 
 def early_stop(df: DataFrame, q: float) -> int | None:

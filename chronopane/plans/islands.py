@@ -80,15 +80,15 @@ def state_history(df: DataFrame, keys: list[str], gap: int | str | Column, value
     return single.unionByName(many.mapInArrow(scan, schema))
 
 
-def session_panes(df: DataFrame, keys: list[str], gap: int | str | Column, trigger: Trigger, mode: str, watermark: Watermark, value: str, order: str = "event_id", last: str | None = None, aggs: list[Combiner] | None = None) -> DataFrame:
+def session_panes(df: DataFrame, keys: list[str], gap: int | str | Column, trigger: Trigger, mode: str, watermark: Watermark, value: str, order: str = "event_id", last: str | None = None, aggs: list[Combiner] | None = None, seen: DataFrame | None = None) -> DataFrame:
     """Panes of evolving sessions, with ``n`` and ``total`` (and ``last``) as results, or those of ``aggs``.
 
     Any combiner goes: the elements of an emitted state are those of its island that lie in its bounds
     and arrived by its birth, so its results are a grouping of a join inside the island. ``pane_index``
-    counts the emissions of a final session.
+    counts the emissions of a final session. ``seen``: all elements that moved the watermark, if some were dropped.
     """
     states = state_history(df, keys, gap, value, order, last)
-    passes = watermark.pass_times(df, states)
+    passes = watermark.pass_times(df if seen is None else seen, states)
     s = states.join(passes, "win_end", "left")
     fire = trigger.next_fire(F.col("birth"), Context([*keys, "island"], ["birth"], F.col("pass_time")))
     s = s.withColumn("fire_time", fire).where("fire_time is not null and (death is null or fire_time < death)")

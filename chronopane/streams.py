@@ -150,7 +150,7 @@ def s_log_join(spark, sf_dir):
 
     def source(name: str, time: str):
         table = io.load(spark, sf_dir, name)
-        io.replay(table.withColumn("at", instant(time)), "500 days", f"{folder}/{name}", "at")
+        io.replay(table.withColumn("at", instant(time)), "1000 days", f"{folder}/{name}", "at")
         return io.file_stream(spark, f"{folder}/{name}/rounds", table.schema)
 
     return revenue(microbatch.run(log_join(source("orders", "o_orderdate"), source("lineitem", "l_shipdate")), folder, "append"))

@@ -210,7 +210,7 @@ SNAPSHOTS = f"""snap AS (SELECT o.event_id AS id, o.arv AS birth, o.user_id, a.e
   FROM arr o JOIN arr a ON a.user_id = o.user_id AND (a.arv, a.event_id) <= (o.arv, o.event_id) AND abs(a.et - o.et) <= {40 * DAY}),
 sl AS (SELECT *, CASE WHEN et - lag(et) OVER (PARTITION BY id ORDER BY et) < {6 * HOUR} THEN 0 ELSE 1 END AS new FROM snap),
 si AS (SELECT *, sum(new) OVER (PARTITION BY id ORDER BY et) AS island FROM sl),
-st AS (SELECT id, user_id, any_value(birth) AS birth, min(et) AS ws, max(et) + {6 * HOUR} AS we, count(*) AS n, CAST(sum(cents) AS BIGINT) AS total, arg_max(event_type, (et, event_id)) AS last FROM si GROUP BY id, user_id, island HAVING bool_or(own)),
+st AS (SELECT id, user_id, any_value(birth) AS birth, min(et) AS ws, max(et) + {6 * HOUR} AS we, count(*) AS n, CAST(sum(cents) AS BIGINT) AS total, max(cents) AS most, arg_max(event_type, (et, event_id)) AS last FROM si GROUP BY id, user_id, island HAVING bool_or(own)),
 w AS (SELECT DISTINCT we FROM st),
 {pass_sql()},
 sd AS (SELECT st.*, p.pt, (SELECT min(x.birth) FROM st x WHERE x.user_id = st.user_id AND (x.birth, x.id) > (st.birth, st.id) AND x.ws <= st.ws AND x.we >= st.we) AS death FROM st JOIN p USING (we)),
@@ -239,6 +239,20 @@ def x14_sessions_disc(spark, sf_dir):
     return session_rows(spark, sf_dir, refine.DISCARDING).select("user_id", "win_start", "win_end", "fire_time", "n", "total")
 
 
+@query(f"WITH {ARR}, {SNAPSHOTS} SELECT user_id, ws AS win_start, we AS win_end, fire AS fire_time, timing, n, most, round(CAST(total AS DOUBLE) / n, 6) AS mean FROM em")
+def x14_sessions_any_combiner(spark, sf_dir):
+    """Evolving sessions with results other than counts and sums."""
+    p = windowed_panes(io.events(spark, sf_dir), ["user_id"], windows.Sessions(SESSION), triggers.early_late("1 day"), refine.ACCUMULATING, [c.count_(), c.max_("cents", "most"), c.mean_("cents")], WM)
+    return p.select("user_id", "win_start", "win_end", "fire_time", "timing", "n", "most", F.round("mean", 6).alias("mean"))
+
+
+@query(f"WITH {ARR}, w AS (SELECT *, et + {6 * HOUR} AS we FROM arr), {pass_sql()} SELECT user_id, count(*) AS n FROM w LEFT JOIN p USING (we) WHERE pt IS NULL OR arv <= pt GROUP BY 1")
+def x14_sessions_lateness(spark, sf_dir):
+    """No lateness allowed: what arrives when its own window has been passed is dropped, and no retraction brings it in."""
+    p = windowed_panes(io.events(spark, sf_dir), ["user_id"], windows.Sessions(SESSION), triggers.early_late("1 day"), refine.RETRACTING, [c.count_()], WM, allowed_lateness=0)
+    return p.groupBy("user_id").agg(F.sum(F.col("n") * F.col("sign")).alias("n"))
+
+
 # ---- experiences ----------------------------------------------------------------------------
 
 
@@ -360,6 +374,24 @@ def x23_activity_tree(spark, sf_dir):
     return e.select("user_id", start.alias("win_start"), "event_id", "event_type", "ordinal", parent.alias("parent"))
 
 
+@query(f"""WITH {ARR}, {SNAPSHOTS}, m AS (SELECT user_id, ws, we, birth, {up('birth', DAY)} AS f2 FROM sd WHERE death IS NULL OR {up('birth', DAY)} < death),
+o AS (SELECT m.user_id, m.ws, m.f2, a.event_id, a.event_type, row_number() OVER (PARTITION BY m.user_id, m.ws, m.f2 ORDER BY a.et, a.event_id) AS ordinal FROM m JOIN arr a ON a.user_id = m.user_id AND a.et >= m.ws AND a.et < m.we AND a.arv <= m.birth)
+SELECT user_id, ws AS win_start, f2 AS fire_time, event_id, event_type, CAST(ordinal AS BIGINT) AS ordinal, CAST((SELECT max(b.ordinal) FROM o b WHERE b.user_id = a.user_id AND b.ws = a.ws AND b.f2 = a.f2 AND b.ordinal < a.ordinal AND b.event_type <> a.event_type) AS BIGINT) AS parent FROM o a""")
+def x23_partial_trees(spark, sf_dir):
+    """The trees as far as they have arrived, at the end of each day for sessions that changed in it."""
+    e = io.events(spark, sf_dir).withColumn("node", F.struct("event_id", "event_type"))
+    at = c.collect_("node", "event_time", "nodes")
+    p = windowed_panes(e, ["user_id"], windows.Sessions(SESSION), triggers.Repeat(triggers.Every("1 day")), refine.ACCUMULATING, [at], WM)
+    n = p.select("user_id", "win_start", "fire_time", F.posexplode("nodes").alias("k", "node"))
+    w = Window.partitionBy("user_id", "win_start", "fire_time").orderBy("k")
+    n = n.select("user_id", "win_start", "fire_time", "node.*", (F.col("k") + 1).cast("long").alias("ordinal"), "k")
+    # a run of one type hangs under the element before its start
+    change = F.coalesce(F.lag("event_type").over(w) != F.col("event_type"), F.lit(False))
+    n = n.withColumn("__change", change)
+    parent = F.max(F.when(F.col("__change"), F.col("ordinal") - 1)).over(w.rowsBetween(Window.unboundedPreceding, 0))
+    return n.select("user_id", "win_start", "fire_time", "event_id", "event_type", "ordinal", parent.alias("parent"))
+
+
 def spikes(counts: DataFrame, hours: int = 24, z: int = 2) -> DataFrame:
     """Hours in which a count begins or ceases to lie more than ``z`` deviations above its trailing mean.
 
@@ -391,6 +423,20 @@ def x24_anomaly(spark, sf_dir):
     return j.select("win_start", "n", "errors", state("sa", "ba").alias("total_state"), state("sb", "bb").alias("error_state"), (F.col("sa") | F.col("sb")).alias("any_spike"), (F.col("sa") & F.col("sb")).alias("all_spikes"))
 
 
+@query(f"""WITH {ARR}, c AS (SELECT et - et % {HOUR} AS win_start, count(*) AS n FROM arr GROUP BY 1), h AS (SELECT win_start, count(n) OVER b AS k, coalesce(sum(n) OVER b, 0) AS s, coalesce(sum(n * n) OVER b, 0) AS q FROM c WINDOW b AS (ORDER BY win_start ROWS BETWEEN 24 PRECEDING AND 1 PRECEDING)),
+r AS (SELECT et - et % {HOUR} AS win_start, arv, row_number() OVER (PARTITION BY et - et % {HOUR} ORDER BY arv, event_id) AS n FROM arr)
+SELECT win_start, min(arv) AS fire_time, min(n) AS n FROM r JOIN h USING (win_start) WHERE k = 24 AND k * n - s > 0 AND (k * n - s) * (k * n - s) * (k - 1) > 4 * k * (k * q - s * s) GROUP BY 1""")
+def x24_spike_instant(spark, sf_dir):
+    """A spike is reported with the arrival that makes it certain, not at the end of its hour."""
+    e = windows.Fixed("1 hour").assign(io.events(spark, sf_dir))
+    d = spikes(e.groupBy("win_start").agg(F.count("*").alias("n"))).where("spike").select("win_start", "k", "s", "q")
+    # elements of spike hours only are put in order
+    near = e.join(d, "win_start").withColumn("n", F.row_number().over(Window.partitionBy("win_start").orderBy("arrival_time", "event_id")).cast("long"))
+    over = F.col("k") * F.col("n") - F.col("s")
+    certain = near.where((over > 0) & (over * over * (F.col("k") - 1) > 4 * F.col("k") * (F.col("k") * F.col("q") - F.col("s") * F.col("s"))))
+    return certain.groupBy("win_start").agg(F.min("arrival_time").alias("fire_time"), F.min("n").alias("n"))
+
+
 @query(f"WITH {ARR}, b AS (SELECT arv - arv % {6 * HOUR} + {6 * HOUR} AS proc_time, count(*) AS arrived, max(et) AS m FROM arr GROUP BY 1) SELECT proc_time, arrived, max(m) OVER (ORDER BY proc_time) AS wm, proc_time - max(m) OVER (ORDER BY proc_time) AS skew FROM b")
 def x25_skew(spark, sf_dir):
     return clock.skew_profile(io.events(spark, sf_dir), "6 hours")
@@ -443,9 +489,20 @@ def x29_bytes(spark, sf_dir):
     return p.select("source", "fire_time", "n", "chars")
 
 
-@query()
+def steps_sql(source: str, key: str, order: str, first: str, then: str) -> str:
+    """Rows ``r`` of each key in order, each with what it makes of the row before (``p``) and itself (``o``)."""
+    return f"""o AS (SELECT *, row_number() OVER (PARTITION BY {key} ORDER BY {order}) AS rn FROM {source}),
+r AS (SELECT o.*, {first} FROM o WHERE rn = 1 UNION ALL SELECT o.*, {then} FROM r p JOIN o ON o.{key} = p.{key} AND o.rn = p.rn + 1)"""
+
+
+def closing_sql(key: str, fire: str, n: str = "count(*) AS n, CAST(sum(cents) AS BIGINT) AS total") -> str:
+    """Panes that close, at their closing element."""
+    return f"SELECT {key}, max({fire}) AS fire_time, {n} FROM r GROUP BY {key}, pane HAVING bool_or(closed)"
+
+
+@query("WITH RECURSIVE " + steps_sql("documents", "source", "doc_id", "n_chars AS s, n_chars >= 20000 AS closed, 0 AS pane", "CASE WHEN p.closed THEN 0 ELSE p.s END + o.n_chars, CASE WHEN p.closed THEN 0 ELSE p.s END + o.n_chars >= 20000, p.pane + CAST(p.closed AS INT)") + " " + closing_sql("source", "doc_id", "count(*) AS n, CAST(sum(n_chars) AS BIGINT) AS chars"))
 def x29_bytes_reset(spark, sf_dir):
-    """The same with the count of characters starting anew at each pane (an automaton; tested against plain Python)."""
+    """The same with the count of characters starting anew at each pane."""
     d = io.load(spark, sf_dir, "documents", ["doc_id", "source", "n_chars"])
     e = element.as_elements(d, ["source"], ["doc_id", "n_chars"], "doc_id", "doc_id").drop("win_start", "win_end")
     p = windowed_panes(e, ["source"], windows.GlobalWindow(), triggers.AfterBytes(20_000, "n_chars"), refine.DISCARDING, [c.count_(), c.sum_("n_chars", "chars")], order=("doc_id",))
@@ -489,24 +546,27 @@ def t04_at_instant(spark, sf_dir):
     return p.select("user_id", "n")
 
 
-@query()
+@query(f"WITH RECURSIVE {ARR}, " + steps_sql("arr", "user_id", "arv, event_id", f"arv + {6 * HOUR} AS due, 0 AS pane", f"CASE WHEN o.arv > p.due THEN o.arv + {6 * HOUR} ELSE p.due END, p.pane + CAST(o.arv > p.due AS INT)") + " SELECT user_id, due AS fire_time, count(*) AS n, CAST(sum(cents) AS BIGINT) AS total FROM r GROUP BY user_id, pane, due")
 def t03a_after_delay(spark, sf_dir):
-    """Six hours after a pane's first element (an automaton; tested against plain Python)."""
+    """Six hours after a pane's first element."""
     p = windowed_panes(io.events(spark, sf_dir), ["user_id"], windows.GlobalWindow(), triggers.AfterDelay("6 hours"), refine.DISCARDING, CENTS)
     return p.select("user_id", "fire_time", "n", "total")
 
 
-@query()
+LAST3 = "(list_append(CASE WHEN p.closed THEN [] ELSE p.h END, o.event_type))[-3:]"
+
+
+@query(f"WITH RECURSIVE {ARR}, " + steps_sql("arr", "user_id", "arv, event_id", "[event_type] AS h, false AS closed, 0 AS pane", f"{LAST3}, {LAST3} = ['view', 'click', 'purchase'], p.pane + CAST(p.closed AS INT)") + " " + closing_sql("user_id", "arv"))
 def t08_on_pattern(spark, sf_dir):
-    """Whenever a view, a click and a purchase arrive one after the other (an automaton; tested against plain Python)."""
+    """Whenever a view, a click and a purchase arrive one after the other."""
     p = windowed_panes(io.events(spark, sf_dir), ["user_id"], windows.GlobalWindow(), triggers.OnPattern(("view", "click", "purchase")), refine.DISCARDING, CENTS)
     return p.select("user_id", "fire_time", "n", "total")
 
 
-@query()
+@query(f"WITH RECURSIVE {ARR}, " + steps_sql("arr", "event_type", "arv, event_id", "coalesce(cents, 0) AS s, coalesce(cents, 0) > 1000000 AS closed, 0 AS pane", "CASE WHEN p.closed THEN 0 ELSE p.s END + coalesce(o.cents, 0), CASE WHEN p.closed THEN 0 ELSE p.s END + coalesce(o.cents, 0) > 1000000, p.pane + CAST(p.closed AS INT)") + " " + closing_sql("event_type", "arv"))
 def t09_on_condition(spark, sf_dir):
-    """User code on running statistics: a pane closes when its cents pass a million (an automaton; tested against plain Python)."""
-    t = triggers.OnCondition(0, lambda s, r: s + r["cents"], lambda s, r: s > 1_000_000)
+    """User code on running statistics: a pane closes when its cents pass a million."""
+    t = triggers.OnCondition(0, lambda s, r: s + (r["cents"] or 0), lambda s, r: s > 1_000_000)
     p = windowed_panes(io.events(spark, sf_dir), ["event_type"], windows.GlobalWindow(), t, refine.DISCARDING, CENTS)
     return p.select("event_type", "fire_time", "n", "total")
 
@@ -774,3 +834,43 @@ def c09_vector_mean(spark, sf_dir):
 
 for _alias, _name in {"b02_batch_on_stream": "x05_batch_total", "b03_batch_windows": "x10_fixed_batch", "b04_micro_batch": "x11_microbatch", "b05_streaming_wm": "x12_fixed_watermark", "b06_streaming_partials": "x13_partials", "b13_lossy": "x18_weak_vs_truth"}.items():
     QUERIES[_alias], SQL[_alias] = QUERIES[_name], SQL[_name]
+
+
+def either_steps(closed_first: str, closed: str, carried_first: str, carried: str, period: int) -> str:
+    """Panes of a user that close with an element or at the boundary after their first, whichever comes first."""
+    new = "(p.closed OR o.arv > p.due)"
+    return steps_sql("arr", "user_id", "arv, event_id", f"{up('arv', period)} AS due, {carried_first}, {closed_first} AS closed, 0 AS pane", f"CASE WHEN {new} THEN {up('o.arv', period)} ELSE p.due END, {carried.format(new=new)}, {closed.format(new=new)}, p.pane + CAST({new} AS INT)") + " SELECT user_id, CASE WHEN bool_or(closed) THEN max(arv) ELSE max(due) END AS fire_time, count(*) AS n, CAST(sum(cents) AS BIGINT) AS total FROM r GROUP BY user_id, pane"
+
+
+@query(f"WITH RECURSIVE {ARR}, " + either_steps("false", "CASE WHEN {new} THEN 1 ELSE p.m + 1 END = 5", "1 AS m", "CASE WHEN {new} THEN 1 ELSE p.m + 1 END", 2 * DAY))
+def t11_period_or_count(spark, sf_dir):
+    """A column trigger and a count as parts of one: every two days, or with five elements."""
+    t = triggers.Repeat(triggers.AnyOf((triggers.Every("2 days"), triggers.AfterCount(5))))
+    p = windowed_panes(io.events(spark, sf_dir), ["user_id"], windows.GlobalWindow(), t, refine.DISCARDING, CENTS)
+    return p.select("user_id", "fire_time", "n", "total")
+
+
+@query(f"WITH RECURSIVE {ARR}, " + either_steps("false", "NOT {new} AND p.event_type = 'click' AND o.event_type = 'purchase'", "1 AS m", "1", DAY))
+def t11_pattern_or_period(spark, sf_dir):
+    """When a purchase follows a click, or at the end of the day."""
+    t = triggers.Repeat(triggers.AnyOf((triggers.OnPattern(("click", "purchase")), triggers.Every("1 day"))))
+    p = windowed_panes(io.events(spark, sf_dir), ["user_id"], windows.GlobalWindow(), t, refine.DISCARDING, CENTS)
+    return p.select("user_id", "fire_time", "n", "total")
+
+
+@query(f"""WITH {ARR}, {fixed_sql(6 * HOUR)}, {pass_sql()}, j AS (SELECT *, arv > pt AS late, row_number() OVER (PARTITION BY event_type, ws, arv > pt ORDER BY arv, event_id) - 1 AS k FROM w JOIN p USING (we) WHERE pt IS NOT NULL),
+g AS (SELECT event_type, ws, CASE WHEN late THEN k // 2 ELSE -1 END AS pane, max(arv) AS last, max(pt) AS pt, count(*) AS n, CAST(sum(cents) AS BIGINT) AS total FROM j GROUP BY ALL)
+SELECT event_type, ws AS win_start, CASE WHEN pane < 0 THEN pt ELSE last END AS fire_time, n, total FROM g WHERE pane < 0 OR n = 2""")
+def t15_watermark_then_count(spark, sf_dir):
+    """Once at the watermark, then with every second late element."""
+    t = triggers.InSequence((triggers.AtWatermark(), triggers.Repeat(triggers.AfterCount(2))))
+    p = windowed_panes(io.events(spark, sf_dir), ["event_type"], windows.Fixed("6 hours"), t, refine.DISCARDING, CENTS, WM)
+    return p.select("event_type", "win_start", "fire_time", "n", "total")
+
+
+@query(f"WITH {ARR}, d AS (SELECT event_type, et - et % {DAY} AS ws, CAST(sum(cents) AS BIGINT) AS total FROM arr GROUP BY ALL) SELECT event_type, count(*) AS n, round(CAST(sum(total) AS DOUBLE) / count(*), 6) AS mean, max(total) AS most, quantile_disc(total, 0.5) AS middle FROM d GROUP BY 1")
+def c06_uncombine(spark, sf_dir):
+    """Statistics over daily bills that were corrected by retractions: reversible ones are uncombined, the others recomputed from what is left."""
+    p = windowed_panes(io.events(spark, sf_dir), ["event_type"], windows.Fixed("1 day"), triggers.early_late("6 hours"), refine.RETRACTING, [c.sum_("cents")], WM)
+    out = refine.regroup(p, ["event_type"], [c.count_(), c.mean_("total"), c.max_("total", "most"), c.quantile_("total", 0.5, "middle")], ["win_start", "total"])
+    return out.select("event_type", "n", F.round("mean", 6).alias("mean"), "most", "middle")
