@@ -18,7 +18,7 @@ from operator import or_
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD, let, text_of
+from .common import WORD, fresh, let, text_of
 
 #: Characters, endings and phrases of the rules.
 SYMBOLS = r"[#*$%&|<>]"
@@ -90,20 +90,21 @@ def clean_lines(docs: DataFrame, text: str = "text", max_loss: float = 0.5) -> D
     t = text_of(text)
     lines = F.filter(F.split(t, "\n"), lambda x: x.rlike(WORD))
     chars = lambda s: F.length(F.regexp_replace(s, F.lit(r"[\x20\x09-\x0D]+"), F.lit(""))).cast("long")
-    out = docs.withColumns({"__words": word_array(t), "__lines": lines})
+    words, found = fresh(docs, "words", "lines")
+    out = docs.withColumns({words: word_array(t), found: lines})
     out = out.withColumns(
         {
-            "n_words": F.size("__words").cast("long"),
+            "n_words": F.size(words).cast("long"),
             "word_chars": chars(t),
             "n_symbols": F.regexp_count(t, F.lit(SYMBOLS)).cast("long"),
-            "n_dup_lines": let(F.col("__lines"), lambda x: F.size(x) - F.size(F.array_distinct(x))).cast("long"),
-            "n_repeat_words": repeated_window_words(F.col("__words")).cast("long"),
-            "clean_text": F.array_join(F.filter("__lines", lambda x: ~failed(x)), "\n"),
+            "n_dup_lines": let(F.col(found), lambda x: F.size(x) - F.size(F.array_distinct(x))).cast("long"),
+            "n_repeat_words": repeated_window_words(F.col(words)).cast("long"),
+            "clean_text": F.array_join(F.filter(found, lambda x: ~failed(x)), "\n"),
         }
     )
     out = out.withColumns({"base_failed": (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words")), "kept_chars": chars(F.col("clean_text"))})
     enough = F.col("kept_chars") >= F.col("word_chars") * F.lit(1 - max_loss)
-    return out.withColumn("kept", ~F.col("base_failed") & enough).drop("__words", "__lines")
+    return out.withColumn("kept", ~F.col("base_failed") & enough).drop(words, found)
 
 
 #: The same for DuckDB, over a view ``documents``, with the defaults.
