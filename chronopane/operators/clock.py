@@ -41,7 +41,7 @@ class Ideal(Watermark):
         return _ends(ends).withColumn("pass_time", F.col("win_end"))
 
 
-def threshold_pass(elements: DataFrame, ends: DataFrame, reach: Column, grid: tuple[int, int] | None = None, bucket: int = HOUR) -> DataFrame:
+def threshold_pass(elements: DataFrame, ends: DataFrame, reach: Column, bucket: int = HOUR, grid: tuple[int, int] | None = None) -> DataFrame:
     """First arrival of an element whose ``reach`` is at or above an end."""
     e = elements.select(reach.alias("x"), F.col("arrival_time").alias("a")).where("x is not null")
     none = F.lit(None).cast("long")
@@ -70,7 +70,7 @@ class BoundedDelay(Watermark):
     delay: int | str
 
     def pass_times(self, elements, ends, grid=None):
-        return threshold_pass(elements, ends, F.col("event_time") - micros(self.delay), grid)
+        return threshold_pass(elements, ends, F.col("event_time") - micros(self.delay), grid=grid)
 
 
 @dataclass(frozen=True)
@@ -80,7 +80,7 @@ class Punctuated(Watermark):
     is_marker: Column
 
     def pass_times(self, elements, ends, grid=None):
-        return threshold_pass(elements.where(self.is_marker), ends, F.col("event_time"), grid)
+        return threshold_pass(elements.where(self.is_marker), ends, F.col("event_time"), grid=grid)
 
 
 @dataclass(frozen=True)
@@ -90,7 +90,7 @@ class Perfect(Watermark):
     def pass_times(self, elements, ends, grid=None):
         e = elements.select((-F.col("event_time") - 1).alias("event_time"), (-F.col("arrival_time")).alias("arrival_time"))
         flipped = _ends(ends).select((-F.col("win_end")).alias("win_end"))
-        out = threshold_pass(e, flipped, F.col("event_time"), grid and (grid[0], -grid[1]))
+        out = threshold_pass(e, flipped, F.col("event_time"), grid=grid and (grid[0], -grid[1]))
         return out.select((-F.col("win_end")).alias("win_end"), (-F.col("pass_time")).alias("pass_time"))
 
 

@@ -77,11 +77,15 @@ class PaneProcessor(StatefulProcessor):
             w = live.setdefault(start, [start + self.size, 0, 0, False, False, []])
             w[1], w[2], w[4] = w[1] + 1, w[2] + v, True
             return start
-        start, new = t, [t + self.size, 1, v, False, True, []]
+        start, new, passed = t, [t + self.size, 1, v, False, True, []], set()
         for s in [s for s, w in live.items() if s < t + self.size and t < w[0]]:
             w = live.pop(s)
             start, new[0] = min(start, s), max(new[0], w[0])
             new[1], new[2], new[5] = new[1] + w[1], new[2] + w[2], new[5] + w[5]
+            if w[3]:
+                passed.add(w[0])
+        # the watermark has passed the new end only if it is the end of a session that it had passed
+        new[3] = new[0] in passed
         live[start] = new
         return start
 
@@ -96,7 +100,8 @@ class PaneProcessor(StatefulProcessor):
         for start, w in sorted(live.items()):
             if not w[4] and start in ends:
                 continue
-            w[3] = w[0] <= model
+            if self.trigger == "round":
+                w[3] = w[0] <= model
             self.timers(w[0], ends.get(start))
             if self.trigger == "round" or w[3]:
                 yield from self.emit(key, start, w, "LATE" if w[3] else "EARLY")
@@ -108,7 +113,8 @@ class PaneProcessor(StatefulProcessor):
             if not w[3] and up_ms(w[0] - self.ahead) <= now:
                 w[3] = True
                 if w[4]:
-                    yield from self.emit(key, start, w, "ON_TIME")
+                    # a session that is behind the watermark after merging takes back what was shown
+                    yield from self.emit(key, start, w, "LATE" if w[5] else "ON_TIME")
                 self.keep(start, w)
             if up_ms(w[0]) <= now:
                 self.windows.removeKey((start,))
