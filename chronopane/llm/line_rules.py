@@ -20,28 +20,38 @@ from pyspark.sql import functions as F
 
 from .common import WORD, fresh, let, text_of
 
-#: Characters, endings and phrases of the rules.
+#: Characters, endings and phrases (English, German, French, Spanish) of the rules.
 SYMBOLS = r"[#*$%&|<>]"
 ENDINGS = r"[.!?:;…。！？][\"'”’»)\]]*[\x20\x09-\x0D]*$"
 SEPARATORS = r"[|›»•→]"
-BOILERPLATE = ("lorem ipsum", "enable javascript", "cookie policy", "uses cookies", "privacy policy", "terms of use", "terms of service", "all rights reserved", "click here", "sign up now", "subscribe to", "share this", "read more")
+BOILERPLATE = (
+    "lorem ipsum", "enable javascript", "cookie policy", "uses cookies", "privacy policy", "terms of use", "terms of service", "all rights reserved", "click here", "sign up now", "subscribe to", "share this", "read more",
+    "javascript aktivieren", "verwendet cookies", "datenschutzerklärung", "nutzungsbedingungen", "alle rechte vorbehalten", "hier klicken", "jetzt anmelden",
+    "activez javascript", "utilise des cookies", "politique de confidentialité", "conditions d'utilisation", "tous droits réservés", "cliquez ici", "lire la suite",
+    "active javascript", "utiliza cookies", "política de privacidad", "términos de uso", "todos los derechos reservados", "haz clic aquí", "haga clic aquí", "leer más",
+)
 
 
-def line_rules(line: Column) -> dict[str, Column]:
-    """What a line fails, by rule."""
+def has_phrase(text: Column) -> Column:
+    """Whether a phrase of ``BOILERPLATE`` stands in a text, in any case."""
+    return let(F.lower(text), lambda x: reduce(or_, [F.contains(x, F.lit(p)) for p in BOILERPLATE]))
+
+
+def line_rules(line: Column, phrases: Column | None = None) -> dict[str, Column]:
+    """What a line fails, by rule; ``phrases`` says whether any line of the text has a phrase."""
     # removing runs is much cheaper than counting matches one by one
     left = lambda drop: F.length(F.regexp_replace(line, F.lit(drop), F.lit("")))
     return {
         "no_ending": ~line.rlike(ENDINGS),
         "navigation": F.regexp_count(line, F.lit(SEPARATORS)) >= 2,
-        "boilerplate": let(F.lower(line), lambda x: reduce(or_, [F.contains(x, F.lit(p)) for p in BOILERPLATE])),
+        "boilerplate": has_phrase(line) if phrases is None else phrases & has_phrase(line),
         "symbols": F.regexp_count(line, F.lit(SYMBOLS)) * 10 > left(r"[\x20\x09-\x0D]+"),
         "shouting": left(r"\P{Lu}+") * 2 > left(r"\P{L}+"),
     }
 
 
-def failed(line: Column) -> Column:
-    return reduce(or_, line_rules(line).values())
+def failed(line: Column, phrases: Column | None = None) -> Column:
+    return reduce(or_, line_rules(line, phrases).values())
 
 
 def word_array(text: Column) -> Column:
@@ -99,7 +109,8 @@ def clean_lines(docs: DataFrame, text: str = "text", max_loss: float = 0.5) -> D
             "n_symbols": F.regexp_count(t, F.lit(SYMBOLS)).cast("long"),
             "n_dup_lines": let(F.col(found), lambda x: F.size(x) - F.size(F.array_distinct(x))).cast("long"),
             "n_repeat_words": repeated_window_words(F.col(words)).cast("long"),
-            "clean_text": F.array_join(F.filter(found, lambda x: ~failed(x)), "\n"),
+            # phrases hold no line breaks, so a text without any is looked at once and not line by line
+            "clean_text": let(has_phrase(t), lambda any_: F.array_join(F.filter(found, lambda x: ~failed(x, any_)), "\n")),
         }
     )
     out = out.withColumns({"base_failed": (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words")), "kept_chars": chars(F.col("clean_text"))})
@@ -120,7 +131,7 @@ c AS (SELECT g.*, coalesce(covered.n_repeat_words, 0) AS n_repeat_words,
     list_aggregate(list_transform(list_filter(lines, lambda x:
         regexp_matches(x, '[.!?:;…。！？]["''”’»)\]]*[\x20\x09-\x0D]*$')
         AND len(regexp_extract_all(x, '[|›»•→]')) < 2
-        AND NOT regexp_matches(x, '(?i)(lorem ipsum|enable javascript|cookie policy|uses cookies|privacy policy|terms of (use|service)|all rights reserved|click here|sign up now|subscribe to|share this|read more)')
+        AND NOT regexp_matches(x, '(?i)(BOILERPLATE)')
         AND len(regexp_extract_all(x, '[#*$%&|<>]')) * 10 <= length(regexp_replace(x, '[\x20\x09-\x0D]+', '', 'g'))
         AND len(regexp_extract_all(x, '\p{Lu}')) * 2 <= len(regexp_extract_all(x, '\p{L}'))),
         lambda x: length(regexp_replace(x, '[\x20\x09-\x0D]+', '', 'g'))), 'sum') AS chars_kept
@@ -131,4 +142,4 @@ r AS (SELECT doc_id, n::BIGINT AS n_words, length(regexp_replace(text, '[\x20\x0
     coalesce(chars_kept, 0)::BIGINT AS kept_chars FROM c)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND kept_chars >= word_chars * 0.5 AS kept, kept_chars
 FROM (SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM r)
-"""
+""".replace("BOILERPLATE", "|".join(BOILERPLATE).replace("'", "''"))

@@ -52,3 +52,11 @@ def test_query_keeps_good_documents(spark):
     good = [k for q, k, n in rows if q == 1 and n >= 50]
     bad = [k for q, k, n in rows if q == 0]
     assert sum(good) >= 0.95 * len(good) and sum(bad) <= 0.3 * len(bad)
+
+
+def test_boilerplate_in_four_languages(spark):
+    good = " ".join(f"word{i}" for i in range(60)) + "."
+    lines = ["Please enable JavaScript to go on.", "Alle Rechte vorbehalten, auch die der Übersetzung.", "TOUS DROITS RÉSERVÉS, y compris LA TRADUCTION complète.", "Lea nuestra Política de privacidad.", "Voir les conditions d'utilisation."]
+    docs = spark.createDataFrame([(k, f"{good}\n{x}") for k, x in enumerate(lines)] + [(9, f"{good}\nDie Rechte der Leser und der Autoren bleiben.")], "doc_id long, text string")
+    got = {r["doc_id"]: r["clean_text"] for r in line_rules.clean_lines(docs).collect()}
+    assert all(got[k] == good for k in range(len(lines))) and got[9] != good
