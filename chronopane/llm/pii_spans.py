@@ -342,9 +342,9 @@ def redact(docs: DataFrame, text: str = "text") -> DataFrame:
 
 
 def digest(found: DataFrame, key: str = "doc_id") -> DataFrame:
-    """One row per document; the counts are those of base spans, ``n_added`` counts the rest."""
+    """One row per document; counts by kind are those of base spans, ``n_added`` counts the rest and ``n_spans`` all."""
     base = F.filter("spans", lambda s: s["base"])
     written = lambda s: F.array_join(F.transform(s, lambda x: F.concat_ws(":", x["kind"], x["start"].cast("string"), x["end"].cast("string"))), ",")
     of = lambda kind: F.filter("spans", lambda s: s["base"] & (s["kind"] == kind))
     counts = [F.size(of(k)).cast("long").alias(f"n_{k}") for k in KINDS]
-    return found.select(key, *counts, F.sha2(written(base).cast("binary"), 256).alias("base_sha256"), written(F.col("spans")).alias("spans"), F.size(F.filter("spans", lambda s: ~s["base"])).cast("long").alias("n_added"))
+    return found.select(key, *counts, F.sha2(written(base).cast("binary"), 256).alias("base_sha256"), written(F.col("spans")).alias("spans"), F.size(F.filter("spans", lambda s: ~s["base"])).cast("long").alias("n_added"), F.size("spans").cast("long").alias("n_spans"))
