@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -50,6 +52,14 @@ def thinned(df: DataFrame, key: Column, rows: int, most: int) -> DataFrame:
     return df.where(F.pmod(F.xxhash64(F.lit(1), key), F.lit(1 << 40)) < int(2.0 * most * (1 << 40) / rows))
 
 
+def give_back() -> None:
+    """Returns freed memory of a Python worker to the machine; the allocators would keep much of it until the worker ends."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc's
+    if trim is not None:
+        trim(0)
+
+
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 

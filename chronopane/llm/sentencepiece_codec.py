@@ -8,7 +8,8 @@ changes no result. New parts of one length go through their agendas together, on
 
 Encoding and decoding are one pass over Arrow batches. The pass works on groups of about
 ``AT_ONCE`` characters and yields a batch for each, so that what a worker holds beside its input
-batch is bounded in characters, whatever the number of rows. ``check`` compares with the
+batch is bounded in characters, whatever the number of rows; what a group has freed goes back to
+the machine before the next one. ``check`` compares with the
 sentencepiece library while encoding, and the first difference raises:
 
 - ``True``: in each group the ids of every part that had to go through its agenda (the others were
@@ -35,10 +36,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
+from .common import give_back
+
 DEFAULT_MODEL = "piece_bpe_32k.model"
 SPACE = "▁"
 #: Parts remembered by one Python worker before it starts anew (two generations of them).
-REMEMBERED = 200_000
+REMEMBERED = 100_000
 #: Bits of a place in an agenda entry.
 PLACE = 40
 PLACES = (1 << PLACE) - 1
@@ -390,6 +393,7 @@ def encode_decode(docs: DataFrame, text: str = "text", model: str = DEFAULT_MODE
                 part = batch.slice(at, len(group))
                 at += len(group)
                 yield pa.RecordBatch.from_arrays([*part.columns[:-1], *coded(group, vocab, known, check)], [*kept, ids, decoded])
+                give_back()
 
     return source.mapInArrow(code, schema)
 
